@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearpairs.llm import exact_dedup, sharding, url_filter
+from nearpairs.llm import exact_dedup, packing, sharding, token_store, url_filter
 
 #: Rules of the URL query: verdict and prefix.
 URL_RULES = [
@@ -32,13 +32,30 @@ def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.find_copies(table(spark, sf_dir, "documents"), keep="max")
 
 
+def tokenizer_path(name: str) -> str:
+    """Where a public tokenizer's file lies on this machine and on the executors."""
+    from nearpairs import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op5_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents as token ids in binary shards, read back."""
+    return token_store.store_and_read(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"), end_id=2)
+
+
 def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Verdicts on all URLs, by rules and by the ratio of two character models."""
     return url_filter.filter_urls(table(spark, sf_dir, "pages"), URL_RULES).drop("score")
 
 
+def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents packed into sequences of 2048 tokens."""
+    return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"), end_id=1, window=2048)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op6_url_filter)}
+    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op5_token_store, op6_url_filter, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
