@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from nearpairs.llm import exact_dedup, packing, sharding, token_store, url_filter
+from nearpairs.llm import exact_dedup, language, packing, sharding, token_store, url_filter
 
 #: Rules of the URL query: verdict and prefix.
 URL_RULES = [
@@ -32,6 +33,13 @@ def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.find_copies(table(spark, sf_dir, "documents"), keep="max")
 
 
+def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The language of every document; a quarter of the documents is held out from training."""
+    docs = table(spark, sf_dir, "documents").withColumn("held_out", language.held_out())
+    found = language.identify(docs, learn=~F.col("held_out"), carry=["held_out"])
+    return found.select("doc_id", "held_out", "lang_pred", "score")
+
+
 def tokenizer_path(name: str) -> str:
     """Where a public tokenizer's file lies on this machine and on the executors."""
     from nearpairs import _tokenizer_assets
@@ -55,7 +63,7 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op5_token_store, op6_url_filter, op9_packing)}
+    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op3_language_id, op5_token_store, op6_url_filter, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
