@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearpairs.llm import decontaminate, exact_dedup, language, packing, sharding, token_store, url_filter
+from nearpairs.llm import decontaminate, exact_dedup, language, packing, pii, sharding, token_store, url_filter
 
 #: Rules of the URL query: verdict and prefix.
 URL_RULES = [
@@ -62,13 +62,18 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data in every document: fixed patterns and what the field adds."""
+    return pii.find_personal_data(table(spark, sf_dir, "documents"))
+
+
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents packed into sequences of 2048 tokens."""
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"), end_id=1, window=2048)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op3_language_id, op5_token_store, op6_url_filter, op7_decontamination, op9_packing)}
+    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op3_language_id, op5_token_store, op6_url_filter, op7_decontamination, op8_personal_data, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
