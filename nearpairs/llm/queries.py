@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearpairs.llm import decontaminate, exact_dedup, language, packing, pii, sharding, token_store, url_filter
+from nearpairs.llm import decontaminate, exact_dedup, language, near_dup, packing, pii, sharding, token_store, url_filter
 
 #: Rules of the URL query: verdict and prefix.
 URL_RULES = [
@@ -40,6 +40,11 @@ def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "held_out", "lang_pred", "score")
 
 
+def op4_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Classes of documents whose sets of five-word runs have a similarity of 0.8 or more."""
+    return near_dup.link_documents(table(spark, sf_dir, "documents"), threshold=0.8, width=5)
+
+
 def tokenizer_path(name: str) -> str:
     """Where a public tokenizer's file lies on this machine and on the executors."""
     from nearpairs import _tokenizer_assets
@@ -73,7 +78,7 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op3_language_id, op5_token_store, op6_url_filter, op7_decontamination, op8_personal_data, op9_packing)}
+    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op3_language_id, op4_ngram_jaccard, op5_token_store, op6_url_filter, op7_decontamination, op8_personal_data, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
