@@ -273,7 +273,26 @@ def find_leaks(docs: DataFrame, items: DataFrame, q: int = 8, share: float = 0.1
     return found
 
 
-def drop_leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", **options) -> DataFrame:
-    """The documents in which no item occurs, all columns as they were."""
-    leaks = find_leaks(docs, items, key=key, **options).select(F.col("doc_id").alias(key)).distinct()
-    return docs.join(leaks, key, "left_anti")
+def drop_leaks(docs: DataFrame, items: DataFrame, q: int = 8, share: float = 0.1, block_chars: int = 4_000_000, text: str = "text", item_key: str = "item_id", item_text: str = "text") -> DataFrame:
+    """The documents in which no item occurs, all columns as they were; rows move nowhere."""
+    spark, left = docs.sparkSession, docs
+    for block in blocks(items, q, share, block_chars, item_key, item_text):
+        shared = spark.sparkContext.broadcast(block)
+
+        def clean(batches: Iterable[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                body = batch.column(text)
+                good = np.ones(batch.num_rows, bool)
+                at, held, size = 0, [], 0
+                for row in range(batch.num_rows + 1):
+                    if size >= 500_000 or row == batch.num_rows:
+                        if held:
+                            good[[at + found[0] for found in scan(shared.value, held)]] = False
+                        at, held, size = row, [], 0
+                    if row < batch.num_rows:
+                        held.append(body[row].as_py() or "")
+                        size += len(held[-1])
+                yield batch.filter(pa.array(good))
+
+        left = left.mapInArrow(clean, docs.schema)
+    return left

@@ -186,8 +186,8 @@ def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_by
     return {k: v for k, v in found.items() if v}
 
 
-def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 500, train_bytes: int = 16_384, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None) -> DataFrame:
-    """One row per document: key, the columns to carry, lang_pred and score."""
+def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 500, train_bytes: int = 16_384, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """One row per document: key, the columns to carry (the text among them or not), lang_pred and score."""
     spark, carry = docs.sparkSession, carry or []
     model = train(sample_languages(docs, learn, per_language, train_bytes, max_languages, lang, text), order)
     shared = spark.sparkContext.broadcast(model)
@@ -211,13 +211,15 @@ def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int =
                     names.append(m.languages[best[k]] if known else UNKNOWN)
                     scores.append(float(share[k, best[k]]) if known else 0.0)
                 at = stop
-            kept = [batch.column(i) for i, n in enumerate(batch.schema.names) if n not in ("_letters", "_text")]
-            columns = [*kept, pa.array(names, pa.string()), pa.array(scores, pa.float64())]
-            yield pa.RecordBatch.from_arrays(columns, names=[*[n for n in batch.schema.names if n not in ("_letters", "_text")], "lang_pred", "score"])
-
-    given = docs.select(key, *carry, F.col(text).alias("_text"), F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False)).alias("_letters"))
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in given.schema if f.name not in ("_text", "_letters"))
-    return given.mapInArrow(predict, f"{kinds}, lang_pred string, score double")
+            kept = [i for i, n in enumerate(batch.schema.names) if n != "_letters" and (n != "_text" or with_text)]
+            columns = [*[batch.column(i) for i in kept], pa.array(names, pa.string()), pa.array(scores, pa.float64())]
+            yield pa.RecordBatch.from_arrays(columns, names=[*[batch.schema.names[i] for i in kept], *out])
+
+    with_text = text in carry
+    given = docs.select(key, *[c for c in carry if c not in (key, text)], F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False)).alias("_letters"), F.col(text).alias("_text"))
+    kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in given.schema if f.name != "_letters" and (f.name != "_text" or with_text)]
+    found = given.mapInArrow(predict, ", ".join([*kinds, f"`{out[0]}` string", f"`{out[1]}` double"]))
+    return found.withColumnRenamed("_text", text) if with_text else found
 
 
 def held_out(key: str = "doc_id") -> Column:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearpairs.llm import decontaminate, exact_dedup, language, near_dup, packing, pii, sharding, token_store, url_filter
+from nearpairs.llm import decontaminate, exact_dedup, language, near_dup, packing, pii, repeats, sharding, token_store, url_filter
 
 #: Rules of the URL query: verdict and prefix.
 URL_RULES = [
@@ -77,8 +77,25 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"), end_id=1, window=2048)
 
 
+def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents without the bytes that 400-byte repeats cover."""
+    return repeats.remove_repeats(table(spark, sf_dir, "documents"), length=400)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_jump_sharding, op2_exact_dedup, op3_language_id, op4_ngram_jaccard, op5_token_store, op6_url_filter, op7_decontamination, op8_personal_data, op9_packing)}
+    ops = (
+        op1_jump_sharding,
+        op2_exact_dedup,
+        op3_language_id,
+        op4_ngram_jaccard,
+        op5_token_store,
+        op6_url_filter,
+        op7_decontamination,
+        op8_personal_data,
+        op9_packing,
+        op10_suffix_dedup,
+    )
+    return {f.__name__: f for f in ops}
 
 
 def oracle_sql() -> dict[str, str]:
