@@ -14,6 +14,11 @@ BOX = ["xlo", "ylo", "xhi", "yhi"]
 METRICS = ("l2", "l1", "linf")
 
 
+def square(radius: float) -> float:
+    """Square of a radius, rounded up so far that the square of a rounded root is never below what it is the root of."""
+    return radius * radius * (1 + 1e-15)
+
+
 def c(side: str, name: str) -> Column:
     return F.col(f"{side}_{name}")
 

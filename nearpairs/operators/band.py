@@ -14,7 +14,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import BOX, axis_gap, mindist2, points_dist2
+from nearpairs.functions.geometry import BOX, axis_gap, mindist2, points_dist2, square
 
 
 def sided(view: DataFrame, tag: str, extra: tuple[str, ...] = ()) -> DataFrame:
@@ -59,7 +59,7 @@ def band_join(r: DataFrame, s: DataFrame, radius: float, metric: str = "l2", axe
     """All pairs (r_id, s_id, d2) with distance at most radius. The cheap tests of axis gaps come first."""
     extent = extent_of(r, s) if extent is None else extent
     pairs = candidates(r, s, radius, extent, axes, ("geom",) if geom else ())
-    limit = radius * radius
+    limit = square(radius)
     near = (axis_gap("r", "s", "x") <= radius) & (axis_gap("r", "s", "y") <= radius)
     d2 = F.when(near, mindist2(metric=metric))
     found = pairs.withColumn("d2", d2).where(F.col("d2") <= limit)
@@ -77,7 +77,7 @@ def sweep_pairs(r: DataFrame, s: DataFrame, axis: str, axis_cut: float, real_cut
     """One plane sweep over two whole lists: bins on one axis, then the axis gap, then the distance."""
     pairs = candidates(r, s, axis_cut, extent_of(r, s), axis)
     d2 = F.when(axis_gap("r", "s", axis) <= axis_cut, mindist2(metric=metric))
-    return pairs.withColumn("d2", d2).where(F.col("d2") <= real_cut * real_cut).select("r_id", "s_id", "d2")
+    return pairs.withColumn("d2", d2).where(F.col("d2") <= square(real_cut)).select("r_id", "s_id", "d2")
 
 
 def within_semi(r: DataFrame, s: DataFrame, radius: float, metric: str = "l2") -> DataFrame:

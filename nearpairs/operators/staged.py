@@ -20,7 +20,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import axis_gap, mindist2, points_dist2
+from nearpairs.functions.geometry import axis_gap, mindist2, points_dist2, square
 from nearpairs.operators.band import candidates, extent_of, ordered_limit, ranked
 from nearpairs.operators.topk import empty_result, in_leaves, tighten
 from nearpairs.plans.bounds import PairStats, correct_radius, fit_power_law, power_radius, uniform_radius
@@ -82,27 +82,27 @@ class Rings:
         if reach > self.reach:
             self.reach = 1.5 * reach
             self.pairs = leaf_pairs_within(self.r, self.s, self.reach, self.options)
-        left = self.pairs.where(F.col("mind2") <= reach * reach)
+        left = self.pairs.where(F.col("mind2") <= square(reach))
         extra = ("geom",) if self.geom else ()
         met = candidates(in_leaves(self.r, left, "r"), in_leaves(self.s, left, "s"), cutoff, self.extent, extra=extra)
         gap = lambda limit: (axis_gap("r", "s", "x") <= limit) & (axis_gap("r", "s", "y") <= limit)
         d2 = mindist2(metric=self.options.metric)
         if self.geom:
-            d2 = F.when(d2 <= reach * reach, points_dist2(F.col("r_geom"), F.col("s_geom")))
+            d2 = F.when(d2 <= square(reach), points_dist2(F.col("r_geom"), F.col("s_geom")))
         met = met.withColumn("d2", F.when(gap(cutoff), d2)).where(F.col("d2").isNotNull())
         keep_held = self.ring == "hold" and not self.geom
         if keep_held:
             fresh = met.where(~gap(self.safe)) if self.safe >= 0 else met
         else:
-            fresh = met.where(F.col("d2") > self.safe * self.safe) if self.safe >= 0 else met
+            fresh = met.where(F.col("d2") > square(self.safe)) if self.safe >= 0 else met
         if math.isfinite(bound):
-            fresh = fresh.where(F.col("d2") <= bound * bound)
+            fresh = fresh.where(F.col("d2") <= square(bound))
         fresh = fresh.select("r_id", "s_id", "d2")
         if keep_held and self.held is not None:
             fresh = fresh.unionByName(self.held)
         fresh = cut(fresh)
-        inside = fresh.where(F.col("d2") <= cutoff * cutoff)
-        self.held = fresh.where(F.col("d2") > cutoff * cutoff) if keep_held else None
+        inside = fresh.where(F.col("d2") <= square(cutoff))
+        self.held = fresh.where(F.col("d2") > square(cutoff)) if keep_held else None
         self.safe = cutoff
         self.cutoffs.append(cutoff)
         return inside

@@ -19,7 +19,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import mindist2, points_dist2
+from nearpairs.functions.geometry import mindist2, points_dist2, square
 from nearpairs.operators.band import band_join, candidate_count, extent_of, ordered_limit, ranked, sided
 from nearpairs.plans.bounds import kth_bound
 from nearpairs.plans.frontier import BROADCAST_NODES, Options, Trace, descend
@@ -97,7 +97,7 @@ def finish(pairs: DataFrame, bound: float, r: TileIndex, s: TileIndex, k: int, o
     bound = min(bound, math.sqrt(found)) if math.isfinite(found) else bound
     if not math.isfinite(bound):  # fewer than k pairs so far: everything may count
         bound = r.stats and max(1.0, _span(r, s))
-    left = pairs.where(F.col("mind2") <= bound * bound)
+    left = pairs.where(F.col("mind2") <= square(bound))
     ro, so = in_leaves(r, left, "r"), in_leaves(s, left, "s")
     extent = extent_of(r.objects, s.objects)
     bound = tighten(ro, so, k, bound, o, geom, extent)

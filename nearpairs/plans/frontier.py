@@ -16,7 +16,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import BOX, axis_gap, maxdist2, mindist2
+from nearpairs.functions.geometry import BOX, axis_gap, maxdist2, mindist2, square
 from nearpairs.functions.sweep import choose_axis, choose_direction
 from nearpairs.plans.bounds import counted_bound
 from nearpairs.plans.index import TileIndex
@@ -100,7 +100,7 @@ def expand(pairs: DataFrame, r: TileIndex, s: TileIndex, at: tuple[int, int], ax
     if math.isfinite(axis_cut) and o.expansion == "both":
         kept = kept.where(gap_on_axis() <= axis_cut)
     if math.isfinite(real_cut):
-        kept = kept.where(mindist2(metric=o.metric) <= real_cut * real_cut)
+        kept = kept.where(mindist2(metric=o.metric) <= square(real_cut))
     return swept(kept.drop("axis"), real_cut, o), (lr - down_r, ls - down_s)
 
 
