@@ -8,7 +8,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from nearpairs import oracle
+from nearpairs import experiments, oracle
 from nearpairs.functions.geometry import BOX, cosine_distance
 from nearpairs.functions.sweep import choose_axis, choose_direction, sweep_index
 from nearpairs.operators import band, baselines, vectors
@@ -389,7 +389,7 @@ def queries() -> dict[str, Query]:
     ablations = {"none": Options(axis="x", direction="fwd", tie="none"), "axis": Options(tie="none"), "tie": Options(axis="x", direction="fwd"), "both": Options()}
     found |= {f"ablation_{n}_w4": partial(_sweep, "w4", options=o) for n, o in ablations.items()}
     found |= {f"packing_{p}_w3": partial(_sweep, "w3", packing=p) for p in ("zorder", "hilbert", "grid")}
-    return found
+    return found | experiments.queries()
 
 
 def oracle_sql() -> dict[str, str]:
