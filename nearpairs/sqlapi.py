@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
-from pyspark.sql.types import LongType, StructType
+from pyspark.sql.types import ArrayType, LongType, StructType
 
 from nearpairs.operators.staged import staged_topk
 from nearpairs.operators.topk import sweep_topk
@@ -49,7 +49,7 @@ def register_functions(spark: SparkSession) -> None:
     spark.udtf.register("closest_pairs", ClosestPairs)
 
 
-@pandas_udf("long")
+@pandas_udf(LongType())
 def points_dist2_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     """Least squared distance of two arrays of (x, y); a fallback to the Column expression."""
 
@@ -61,7 +61,7 @@ def points_dist2_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([least(p, q) for p, q in zip(a, b, strict=True)])
 
 
-@pandas_udf("array<long>")
+@pandas_udf(ArrayType(LongType()))
 def k_smallest(values: pd.Series, k: pd.Series) -> list:
     """The k smallest values of a group that fits one task, ascending."""
     return np.sort(values.to_numpy())[: int(k.iloc[0]) if len(k) else 0].tolist()
