@@ -34,7 +34,7 @@ import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut
+from nearpairs.llm.common import cut, small_batches
 from nearpairs.llm.components import connected
 from nearpairs.llm.hashing import mixed, shingles
 
@@ -100,12 +100,12 @@ def signatures(docs: DataFrame, width: int, trees: int, depth: int) -> DataFrame
 def count_links(cluster: np.ndarray, node: np.ndarray, weight: np.ndarray, side: np.ndarray, texts: list[bytes], width: int, threshold: Fraction) -> tuple[np.ndarray, np.ndarray]:
     """For each text: the weight of the texts linked to it, and the least node of its linked component.
 
-    Only texts of one cluster are compared and, where side holds both 0 and 1, only texts
-    of different sides.
+    Only texts of one cluster are compared and, where side is not 0, only texts of
+    different sides.
     """
     n = len(node)
     links, label = np.zeros(n, np.int64), np.arange(n)
-    two_sided = bool(side.min() != side.max()) if n else False
+    two_sided = bool(side.max() > 0) if n else False
     hashes, owner = shingles(texts, width)
     hashes = mixed(hashes ^ mixed(cluster.astype(np.int64).view(np.uint64))[owner])
     order = np.lexsort((owner, hashes))
@@ -145,6 +145,7 @@ def link_documents(docs: DataFrame, threshold: float = 0.8, width: int = 5, tree
 
     n_links counts the other documents whose similarity is at least the threshold.
     """
+    small_batches(docs.sparkSession)
     exact = Fraction(threshold).limit_denominator(1_000_000)
     body = F.coalesce(F.col(text), F.lit(""))
     keyed = docs.select(F.col(key).cast("long").alias("doc_id"), F.xxhash64(body).alias("t1"), F.xxhash64(F.lit(1), body).alias("t2"), body.alias("text"))
@@ -167,7 +168,7 @@ def link_documents(docs: DataFrame, threshold: float = 0.8, width: int = 5, tree
     total = sizes.where("blocks = 1").agg(F.sum("bytes")).first()[0] or 0
     bins = max(1, -(-total // BLOCK_BYTES))
     placed = members.join(sizes.select("cluster", "blocks"), "cluster").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    pair = F.expr("transform(sequence(0, blocks - 1), x -> struct(least(x, block) as i, greatest(x, block) as j, if(x < block, 1, 0) as side))")
+    pair = F.expr("transform(sequence(0, blocks - 1), x -> struct(least(x, block) as i, greatest(x, block) as j, if(x = block, 0, if(x < block, 1, 2)) as side))")
     spread = placed.withColumn("_p", F.explode(pair)).select(
         "cluster", "node", "n", "t1", "t2", "rep", F.col("_p.side").alias("side"),
         F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("cluster"), F.lit(bins))).otherwise(F.xxhash64("cluster", "_p.i", "_p.j")).alias("task"),

@@ -38,8 +38,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut, shared_dir
-from nearpairs.llm.encoding import encoded, encoder
+from nearpairs.llm.common import cut, shared_dir, small_batches
+from nearpairs.llm.encoding import encoded, encoder, trim
 
 MAGIC = b"NPTOKEN1"
 DICTIONARY = "dictionary.bin"
@@ -146,6 +146,7 @@ class Shard:
 def write_store(docs: DataFrame, uri: str, path: str, end_id: int, key: str = "doc_id", text: str = "text", sample_docs: int = 2_000, dictionary_bytes: int = 65_536, shard_bytes: int = 8 << 20) -> DataFrame:
     """Write all documents; returns the manifest (file, n_docs, n_tokens, n_bytes), file names in order."""
     spark = docs.sparkSession
+    small_batches(spark)
     narrow = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     width = 2 if encoder(path).size <= 1 << 16 and end_id < 1 << 16 else 4
     share = min(1.0, 1.2 * sample_docs / max(1, docs.count()))
@@ -182,6 +183,7 @@ def write_store(docs: DataFrame, uri: str, path: str, end_id: int, key: str = "d
                         open_shard = None
         if open_shard:
             close()
+        trim(path)
         columns = list(zip(*names, strict=True)) or [[], [], [], []]
         kinds = [pa.string(), pa.int64(), pa.int64(), pa.int64()]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["file", "n_docs", "n_tokens", "n_bytes"])
@@ -192,8 +194,8 @@ def write_store(docs: DataFrame, uri: str, path: str, end_id: int, key: str = "d
 
 def read_store(spark: SparkSession, uri: str, manifest: DataFrame) -> DataFrame:
     """One row per stored document: doc_id, start (ids of all documents before it), n_tokens, ids_crc32."""
-    content = spark.read.format("binaryFile").load(f"{uri}/{DICTIONARY}").first()["content"]
-    shared = spark.sparkContext.broadcast(bytes(content))
+    found = spark.read.format("binaryFile").load(f"{uri}/{DICTIONARY}").first()  # an empty file gives no row
+    shared = spark.sparkContext.broadcast(bytes(found["content"]) if found else b"")
 
     def read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
