@@ -107,7 +107,7 @@ def leaf_pair_kernel(pairs: DataFrame, r: DataFrame, s: DataFrame, radius: float
     leaf pairs, where sorted arrays beat an equi-join on bins.
     """
     left = pairs.select("pair", F.col("r_leaf").alias("leaf")).join(r, "leaf")
-    right = pairs.select("pair", F.col("s_leaf").alias("leaf")).join(s, "leaf")
+    right = pairs.select(F.col("pair").alias("s_pair"), F.col("s_leaf").alias("leaf")).join(s, "leaf")
 
     def sweep(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         a, b = a.sort_values("x"), b.sort_values("x")
@@ -122,4 +122,4 @@ def leaf_pair_kernel(pairs: DataFrame, r: DataFrame, s: DataFrame, radius: float
         near = d2 <= radius * radius
         return pd.DataFrame({"r_id": a["id"].to_numpy()[i[near]], "s_id": b["id"].to_numpy()[j[near]], "d2": d2[near]})
 
-    return left.groupBy("pair").cogroup(right.groupBy("pair")).applyInPandas(sweep, "r_id long, s_id long, d2 long")
+    return left.groupBy("pair").cogroup(right.groupBy("s_pair")).applyInPandas(sweep, "r_id long, s_id long, d2 long")
