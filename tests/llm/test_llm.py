@@ -259,7 +259,7 @@ def test_personal_data(spark, none):
     text = "call +1 (523) 555-1055 or a.b@c.example, later (523) 555-1055 again"
     others = [f"call +1 ({200 + i}) 555-{1000 + i} or mail{i}@c.example" for i in range(60)]
     rows = [(0, text, "en", "a", 0.0)] + [(i, t, "en", "a", 0.0) for i, t in enumerate(others, 1)] + [(90, None, "en", "a", 0.0), (91, "nothing 12 here 12", "en", "a", 0.0)]
-    found = {r.doc_id: r for r in pii.find_personal_data(spark.createDataFrame(rows, SCHEMA)).collect()}
+    found = {r.doc_id: r for r in pii.find_personal_data(spark.createDataFrame(rows, SCHEMA), least=0.5).collect()}
     base = "email:26:39,phone:5:22"
     assert found[0].n_phone == 1 and found[0].n_email == 1 and found[0].base_sha256 == hashlib.sha256(base.encode()).hexdigest()
     start = text.rindex("(523)")
