@@ -32,6 +32,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from nearpairs.llm.common import small_batches
+
 LEAKS = "doc_id long, item_id long, at long, until long, edits long"
 
 #: Characters whose lower-case form is one character; any other stays as it is.
@@ -245,6 +247,7 @@ def named(block: Block, docs: list[tuple[int | None, str]]) -> list[tuple]:
 def find_leaks(docs: DataFrame, items: DataFrame, q: int = 8, share: float = 0.1, block_chars: int = 4_000_000, key: str = "doc_id", text: str = "text", item_key: str = "item_id", item_text: str = "text") -> DataFrame:
     """One row per occurrence: doc_id, item_id, at, until (characters) and edits."""
     spark = docs.sparkSession
+    small_batches(spark)
     given = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     parts = []
     for block in blocks(items, q, share, block_chars, item_key, item_text):
@@ -276,6 +279,7 @@ def find_leaks(docs: DataFrame, items: DataFrame, q: int = 8, share: float = 0.1
 def drop_leaks(docs: DataFrame, items: DataFrame, q: int = 8, share: float = 0.1, block_chars: int = 4_000_000, text: str = "text", item_key: str = "item_id", item_text: str = "text") -> DataFrame:
     """The documents in which no item occurs, all columns as they were; rows move nowhere."""
     spark, left = docs.sparkSession, docs
+    small_batches(spark)
     for block in blocks(items, q, share, block_chars, item_key, item_text):
         shared = spark.sparkContext.broadcast(block)
 

@@ -24,7 +24,7 @@ BYTE_WORDS = re.compile(f" ?[{LETTERS}]+|'s|'t|'re|'ve|'m|'ll|'d| ?[0-9]+| ?[^\\
 BLANK_WORDS = re.compile(f"[{LETTERS}]+|'s|'t|'re|'ve|'m|'ll|'d|[0-9]|[^\\sA-Za-z0-9{LETTERS}]+")
 
 #: Entries of each generation of the caches.
-CACHE = 400_000
+CACHE = 300_000
 
 
 class Cache:
@@ -138,3 +138,8 @@ def encoded(texts: list[str | None], path: str, step_chars: int = 1_000_000) ->
             yield from own.encode(held)
             held, size = [], 0
     yield from own.encode(held)
+
+
+def trim(path: str) -> None:
+    """Give back the older half of the cache; called when a task ends, as other tasks may follow in this process."""
+    encoder(path).words.old = {}

@@ -32,6 +32,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nearpairs.llm.common import small_batches
+
 UNKNOWN = "und"
 
 
@@ -61,7 +63,7 @@ def _windows(data: np.ndarray, doc_ends: np.ndarray, length: int) -> np.ndarray:
     return rows[doc_ends[np.searchsorted(doc_ends, start, side="right")] >= start + length]
 
 
-def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int = 20_000, min_count: int = 4) -> ContextModel:
+def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int = 12_000, min_count: int = 4) -> ContextModel:
     """A model of the samples of each language. Contexts seen fewer than min_count times are
     left out, and beyond max_contexts the rarer ones."""
     languages = sorted(samples)
@@ -98,7 +100,7 @@ def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int = 2
     enough = np.concatenate([np.zeros(0), *[t for _, t in totals[1:]]])
     least = max(min_count, np.sort(enough)[-max_contexts] if len(enough) > max_contexts else 0)
 
-    cost = [np.full((symbols, len(languages)), 8.0)]  # of the context of no symbols at all: uniform
+    cost = [np.full((symbols, len(languages)), 8.0, np.float32)]  # of the context of no symbols at all: uniform
     child_rows: list[np.ndarray] = []
     node_of: dict[int, tuple[np.ndarray, np.ndarray]] = {}  # length: kept contexts and their numbers
     number = 0
@@ -119,7 +121,7 @@ def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int = 2
         numbers = np.arange(number, number + len(kept))
         number += len(kept)
         node_of[length] = (kept, numbers)
-        seen = np.zeros((len(kept), symbols, len(languages)))
+        seen = np.zeros((len(kept), symbols, len(languages)), np.float32)
         row = np.searchsorted(kept, key // symbols)
         inside = row < len(kept)
         inside[inside] = kept[row[inside]] == (key // symbols)[inside]
@@ -134,7 +136,7 @@ def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int = 2
         child_rows.append(rows)
         if length:
             child_rows[length - 1][parent - node_of[length - 1][1][0] if len(parent) else parent, kept % symbols] = numbers
-    return ContextModel(languages, symbol, np.concatenate(child_rows), np.concatenate(tables).astype(np.float32).reshape(-1, len(languages)), order)
+    return ContextModel(languages, symbol, np.concatenate(child_rows), np.concatenate(tables).astype(np.float32).reshape(number * symbols, len(languages)), order)
 
 
 def code_lengths(model: ContextModel, texts: list[bytes]) -> np.ndarray:
@@ -186,9 +188,10 @@ def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_by
     return {k: v for k, v in found.items() if v}
 
 
-def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 500, train_bytes: int = 16_384, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 400, train_bytes: int = 8_192, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """One row per document: key, the columns to carry (the text among them or not), lang_pred and score."""
     spark, carry = docs.sparkSession, carry or []
+    small_batches(spark)
     model = train(sample_languages(docs, learn, per_language, train_bytes, max_languages, lang, text), order)
     shared = spark.sparkContext.broadcast(model)
 
@@ -201,7 +204,7 @@ def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int =
             scores: list[float] = []
             at = 0
             while at < len(body):
-                stop = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + 1_000_000, side="right")))
+                stop = max(at + 1, int(np.searchsorted(size, (size[at - 1] if at else 0) + 500_000, side="right")))
                 texts = [(t or "").encode() for t in body.slice(at, stop - at).to_pylist()]
                 if m.languages:
                     share = posterior(code_lengths(m, texts))

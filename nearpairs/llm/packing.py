@@ -30,8 +30,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut, number_within
-from nearpairs.llm.encoding import encoded
+from nearpairs.llm.common import cut, number_within, small_batches
+from nearpairs.llm.encoding import encoded, trim
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
@@ -52,6 +52,7 @@ def cut_pieces(docs: DataFrame, path: str, end_id: int, window: int, key: str =
                         rows.append((doc, k // 4, len(piece) // 4, zlib.crc32(piece), len(ids) // 4))
                 columns = list(zip(*rows, strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], schema=schema)
+        trim(path)
 
     return docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(pieces, PIECES)
 
@@ -129,6 +130,7 @@ def plan_sequences(histogram: np.ndarray, max_patterns: int = 20_000) -> list[tu
 
 def pack(docs: DataFrame, path: str, end_id: int = 1, window: int = 2048, key: str = "doc_id", text: str = "text", max_patterns: int = 20_000) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id and offset."""
+    small_batches(docs.sparkSession)
     pieces = cut(cut_pieces(docs, path, end_id, window, key, text))
     histogram = np.zeros(window + 1, np.int64)
     for r in pieces.groupBy("length").count().collect():  # window rows at most

@@ -34,6 +34,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from nearpairs.llm.common import small_batches
+
 KINDS = ["email", "ip", "card", "phone"]
 LABELS = ["none", *KINDS]
 FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
@@ -310,6 +312,7 @@ def train_field(docs: DataFrame, text: str = "text") -> Field:
 
 def find_personal_data(docs: DataFrame, key: str = "doc_id", text: str = "text", least: float = 0.9) -> DataFrame:
     """One row per document: doc_id, counts of base spans by kind, base_sha256 and spans."""
+    small_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(train_field(docs, text))
 
     def search(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

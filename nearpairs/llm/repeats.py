@@ -41,7 +41,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut, text_bytes
+from nearpairs.llm.common import cut, small_batches, text_bytes
 from nearpairs.llm.hashing import RunHasher, mixed
 
 GRAM = 32
@@ -330,6 +330,7 @@ def remove_repeats(docs: DataFrame, length: int = 400, key: str = "doc_id", text
     """One row per document: key, n_bytes, n_removed, n_spans and kept_sha256."""
     if length < 2 * GRAM:
         raise ValueError(f"length must be {2 * GRAM} at least")
+    small_batches(docs.sparkSession)
     body = text_bytes(text)
     keyed = docs.select(F.col(key).alias("_doc"), F.xxhash64(key).alias("kid"), F.xxhash64(body).alias("h"), body.alias("text"))
     scanned = keyed.where(F.octet_length("text") >= length).select("kid", "h", "text")
