@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearpairs.llm import decontaminate, exact_dedup, language, near_dup, packing, pii, repeats, sharding, token_store, url_filter
+from nearpairs.llm import decontaminate, exact_dedup, language, near_dup, oracle, packing, pii, repeats, sharding, token_store, url_filter
 
 #: Rules of the URL query: verdict and prefix.
 URL_RULES = [
@@ -100,10 +100,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     return {
-        "op2_exact_dedup": """
-            SELECT doc_id, max(doc_id) OVER (PARTITION BY coalesce(text, '')) AS keep_id,
-                   count(*) OVER (PARTITION BY coalesce(text, '')) AS group_size,
-                   row_number() OVER (PARTITION BY coalesce(text, '') ORDER BY doc_id DESC) = 1 AS kept,
-                   sha256(coalesce(text, '')) AS text_sha256
-            FROM documents""",
+        "op1_jump_sharding": oracle.sharding(shards=8),
+        "op2_exact_dedup": oracle.EXACT_DEDUP,
+        "op4_ngram_jaccard": oracle.near_copies(4, 5, width=5),
+        "op6_url_filter": oracle.url_filter(URL_RULES, order=3, alphabet=256, max_grams=65_536, scale=url_filter.SCALE),
     }
