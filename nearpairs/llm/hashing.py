@@ -62,7 +62,7 @@ def shingles(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
     total = np.zeros(len(words), np.uint64)
     for k in range(width):
         more = words[k:] * np.uint64(2 * k + 3) + np.uint64(k)
-        inside = left[: len(words) - k] > k
-        total[: len(words) - k][inside] = mixed(total[: len(words) - k][inside] + more[inside])
+        inside = left[: len(more)] > k
+        total[: len(more)][inside] = mixed(total[: len(more)][inside] + more[inside])
     starts = (left >= width) | ((np.arange(len(words)) == np.repeat(begin, number)) & (np.repeat(number, number) < width))
     return total[starts], owner[starts]

@@ -13,8 +13,9 @@ the whole chain of escapes is summed up per (context, byte) once, after training
 is then scored by following the context tree for all its positions at the same time:
 ``order`` look-ups to find each position's context and one more for the costs.
 
-Training reads at most ``per_language`` documents of each language, a documented bound;
-of a very long document its first ``train_bytes`` bytes. Every text is scored whole.
+Training reads a random sample of each language, a documented bound: at most
+``per_language`` documents, whole, and ``train_bytes`` bytes together; a document longer
+than that is not learned from. Every text is scored whole.
 
 Cases: a null text or one without letters is ``und`` with score 0; empty and very long
 texts are scored as any; languages that tie go by name; null languages are not learned
@@ -29,7 +30,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nearpairs.llm.common import small_batches
@@ -176,19 +177,22 @@ def posterior(bits: np.ndarray) -> np.ndarray:
 
 
 def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_bytes: int, max_languages: int, lang: str = "lang", text: str = "text") -> dict[str, list[bytes]]:
-    """Texts to learn from: a random sample of at most per_language documents of each of the
-    max_languages most frequent languages among the rows that satisfy ``learn``."""
-    usable = docs.where(learn & F.col(lang).isNotNull() & F.col(text).isNotNull())
-    counts = usable.groupBy(lang).count().orderBy(F.desc("count"), lang).limit(max_languages).collect()
-    shares = {r[lang]: min(1.0, per_language / r["count"]) for r in counts}
-    drawn = usable.sampleBy(lang, shares, seed=11).select(lang, F.substring(F.col(text).cast("binary"), 1, train_bytes).alias("head"))
+    """Texts to learn from: a random sample of whole documents of each of the max_languages most
+    frequent languages among the rows that satisfy ``learn``, within the bounds of each language."""
+    body = F.col(text).cast("binary")
+    usable = docs.where(learn & F.col(lang).isNotNull() & (F.octet_length(body) <= train_bytes)).select(F.col(lang).alias("lang"), body.alias("body"))
+    counts = usable.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_languages).collect()
+    # Somewhat more than the bound is drawn, in random order by content, and cut to it.
+    shares = {r["lang"]: min(1.0, 1.2 * per_language / r["count"]) for r in counts}
+    order = Window.partitionBy("lang").orderBy(F.xxhash64("body"), "body")
+    drawn = usable.sampleBy("lang", shares, seed=11).select("*", F.row_number().over(order).alias("_n"), F.sum(F.octet_length("body")).over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("_bytes"))
     found: dict[str, list[bytes]] = {k: [] for k in shares}
-    for r in drawn.collect():
-        found[r[lang]].append(bytes(r["head"]))
+    for r in drawn.where((F.col("_n") <= per_language) & (F.col("_bytes") <= train_bytes)).select("lang", "body").collect():
+        found[r["lang"]].append(bytes(r["body"]))
     return {k: v for k, v in found.items() if v}
 
 
-def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 400, train_bytes: int = 8_192, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 400, train_bytes: int = 2_000_000, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """One row per document: key, the columns to carry (the text among them or not), lang_pred and score."""
     spark, carry = docs.sparkSession, carry or []
     small_batches(spark)

@@ -195,8 +195,13 @@ def link_documents(docs: DataFrame, threshold: float = 0.8, width: int = 5, tree
 
 
 def drop_near_copies(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """One document of each class, that of the least key, with all columns as they were."""
+    """One document of each class, that of the least key, with all columns as they were.
+
+    Rows that repeat key and text are kept once; different texts of one key, or without a
+    key, are different documents.
+    """
     found = link_documents(docs, key=key, text=text, **options)
     stay = found.where(F.col(key).eqNullSafe(F.col("class_id"))).select(F.col(key).alias("_key")).distinct()
     kept = docs.join(stay, docs[key].eqNullSafe(stay["_key"]), "left_semi")
-    return kept.dropDuplicates([key])
+    body = F.coalesce(F.col(text), F.lit(""))
+    return kept.withColumns({"_t1": F.xxhash64(body), "_t2": F.xxhash64(F.lit(1), body)}).dropDuplicates([key, "_t1", "_t2"]).drop("_t1", "_t2")

@@ -148,6 +148,20 @@ def test_near_copies(spark, odd, none, monkeypatch):
     assert near_dup.drop_near_copies(df).count() == 1 + links.count(0)
 
 
+def test_near_copies_without_keys_are_not_lost(spark):
+    rows = [(None, t, "en", "a", 0.0) for t in ("one two three four five six", "red green blue black white grey", "red green blue black white grey")]
+    left = near_dup.drop_near_copies(spark.createDataFrame([*rows, (1, "seven eight", "en", "a", 0.0)], SCHEMA)).collect()
+    assert sorted(r.text for r in left) == sorted({r[1] for r in rows} | {"seven eight"})
+
+
+def test_language_sample_keeps_its_bounds(spark):
+    rows = [(i, f"word{i} " * (1 + i % 7), "en" if i % 3 else "de", "a", 0.0) for i in range(300)] + [(900, "long " * 1_000, "de", "a", 0.0)]
+    found = language.sample_languages(spark.createDataFrame(rows, SCHEMA), F.lit(True), 40, 1_500, 8)
+    whole = {r[1].encode() for r in rows[:-1]}
+    assert set(found) == {"en", "de"} and all(t in whole for v in found.values() for t in v)
+    assert all(len(v) <= 40 and 1_000 < sum(map(len, v)) <= 1_500 for v in found.values())
+
+
 @pytest.mark.parametrize("path", [BYTES, WORDS])
 def test_encoding_equals_the_library(path):
     g, signs = random.Random(2), " \nab'sZé1.,!É9x-"
