@@ -172,6 +172,18 @@ def test_encoding_equals_the_library(path):
     assert list(encoding.encoded(texts, path, 500)) == want
 
 
+@pytest.mark.parametrize("path", [BYTES, WORDS])
+def test_encoding_of_odd_strings_and_a_full_table(path, monkeypatch):
+    monkeypatch.setattr(encoding, "TABLE_BITS", 8)
+    parts = [" ", "\n", "a", "B", "é", "'s", "'", "don't", "12", ".", "!!", "word", " the", " \n", "ß", "\n ", "  ", "\t", "中", "'re'd", "<|endoftext|>"]
+    own, library, g = encoding.Encoder(path), Tokenizer.from_file(path), random.Random(3)
+    own.chunks.clear(8)
+    library.encode_special_tokens = True
+    for _ in range(20):
+        texts = ["".join(g.choices(parts[: g.choice([10, 14, 21])], k=g.randrange(30))) for _ in range(100)]
+        assert own.encode(texts) == [np.array(e.ids, "<u4").tobytes() for e in library.encode_batch(texts, add_special_tokens=False)]
+
+
 def test_token_store(odd, none):
     t = Tokenizer.from_file(WORDS)
     at = 0
