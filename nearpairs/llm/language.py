@@ -9,13 +9,16 @@ coded in the next shorter context, down to uniform over 256 bytes. The language
 shortest code wins.
 
 Frozen statistics make the cost of a byte a function of its longest known context, so
-the whole chain of escapes is summed up per (context, byte) once, after training. A text
-is then scored by following the context tree for all its positions at the same time:
-``order`` look-ups to find each position's context and one more for the costs.
+the chains of escapes are summed up once, after training. Tables are sparse: they hold
+what the sample has, not contexts times bytes. A text is then scored by following the
+context tree for all its positions at the same time: ``order`` look-ups to find each
+position's context, and one more, or a few where the byte is new to it, for the costs.
 
 Training reads a random sample of each language, a documented bound: at most
 ``per_language`` documents, whole, and ``train_bytes`` bytes together; a document longer
-than that is not learned from. Every text is scored whole.
+than that is not learned from. The model holds every context of the sample and every
+language of the rows, so it grows with the number of languages, not with the table.
+Every text is scored whole.
 
 Cases: a null text or one without letters is ``und`` with score 0; empty and very long
 texts are scored as any; languages that tie go by name; null languages are not learned
@@ -37,107 +40,123 @@ from nearpairs.llm.common import small_batches
 
 UNKNOWN = "und"
 
+#: Costs of all bytes of a batch of texts are looked up for so many languages at a time.
+LANGUAGES_AT_ONCE = 8
+
+
+class SparseRows:
+    """A sorted set of (row, symbol) pairs: a bitmap a row, and how many pairs lie before each of its words."""
+
+    def __init__(self, row: np.ndarray, symbol: np.ndarray, rows: int, symbols: int):
+        self.words = -(-symbols // 64)
+        at = row * self.words + (symbol >> 6)
+        self.bits = np.zeros(rows * self.words, np.uint64)
+        if len(at):
+            first = np.flatnonzero(np.diff(at, prepend=-1))
+            self.bits[at[first]] = np.add.reduceat(BIT[symbol], first)  # bits of one word differ
+        held = np.bitwise_count(self.bits).astype(np.int32)
+        self.before = np.cumsum(held, dtype=np.int32) - held
+
+    def find(self, row: np.ndarray, symbol: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Number of each pair in the set's order, and whether the set holds it."""
+        at = row * self.words + (symbol >> 6)
+        word, bit = self.bits[at], BIT[symbol]
+        return self.before[at] + np.bitwise_count(word & (bit - np.uint64(1))), (word & bit) != 0
+
+
+#: The bit of a symbol within its word.
+BIT = np.uint64(1) << (np.arange(257, dtype=np.uint64) & np.uint64(63))
+
 
 @dataclass
 class ContextModel:
-    """The tree and the costs; bytes that training never saw share the last symbol."""
+    """The tree and the costs; bytes that training never saw share the last symbol.
+
+    Contexts are numbered by length, then key, so the n-th pair of ``children`` leads to
+    context n + 1. The cost of a byte is that of its pair in the longest suffix of its
+    context that has it, and the escapes on the way there: ``cost[pair] + escape[context]``,
+    as ``escape`` sums up from the root and ``cost`` is less by the sum at its own context.
+    """
 
     languages: list[str]
     symbol: np.ndarray  # uint8 by byte
-    child: np.ndarray  # int32 (contexts, symbols): the context one byte longer, or -1
-    cost: np.ndarray  # float32 (contexts * symbols, languages): bits
+    children: SparseRows  # (context, byte before it)
+    parent: np.ndarray  # int32 (contexts)
+    pairs: SparseRows  # (context, byte after it), seen in any language; all bytes at the root
+    cost: np.ndarray  # float32 (pairs, languages): bits
+    escape: np.ndarray  # float32 (contexts, languages): bits
 
     order: int
 
-    @property
-    def symbols(self) -> int:
-        return self.child.shape[1]
-
 
-def _windows(data: np.ndarray, doc_ends: np.ndarray, length: int) -> np.ndarray:
-    """All runs of length symbols inside documents, as rows."""
-    n = len(data) - length + 1
-    if n <= 0:
-        return np.zeros((0, length), data.dtype)
-    rows = np.lib.stride_tricks.sliding_window_view(data, length)
+def _window_counts(data: np.ndarray, doc_ends: np.ndarray, length: int, symbols: int) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of all runs of length + 1 symbols inside documents, and how often each occurs."""
+    n = max(0, len(data) - length)
     start = np.arange(n)
-    return rows[doc_ends[np.searchsorted(doc_ends, start, side="right")] >= start + length]
+    inside = doc_ends[np.searchsorted(doc_ends, start, side="right")] > start + length
+    key = np.zeros(n, np.int64)
+    for at in [*range(length - 1, -1, -1), length]:
+        key = key * symbols + data[at : at + n]
+    return np.unique(key[inside], return_counts=True)
 
 
-def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int = 12_000, min_count: int = 4) -> ContextModel:
-    """A model of the samples of each language. Contexts seen fewer than min_count times are
-    left out, and beyond max_contexts the rarer ones."""
+def train(samples: dict[str, list[bytes]], order: int = 4, max_contexts: int | None = None, min_count: int = 1) -> ContextModel:
+    """A model of the samples of each language, with every context that the language has at
+    least min_count times. More contexts than max_contexts, where given, are refused, never cut."""
     languages = sorted(samples)
     joined = {k: np.frombuffer(b"".join(v), np.uint8) for k, v in samples.items()}
     ends = {k: np.cumsum([len(x) for x in v]) if v else np.zeros(0, np.int64) for k, v in samples.items()}
     present = np.unique(np.concatenate([np.zeros(0, np.uint8), *joined.values()]))
     symbols = len(present) + 1
-    symbol = np.full(256, len(present), np.uint8)
+    symbol = np.full(256, min(len(present), 255), np.uint8)  # where all 256 occur, none is left over
     symbol[present] = np.arange(len(present), dtype=np.uint8)
-    coded = {k: symbol[v].astype(np.int64) for k, v in joined.items()}
+    coded = {k: symbol[v] for k, v in joined.items()}
 
     # A context's key is its bytes from the last to the first, so that a longer context extends it.
-    counts: list[tuple[np.ndarray, np.ndarray]] = []  # by length of context: (context * symbols + byte, count by language)
+    number = 0  # contexts of shorter lengths
+    costs, escapes, parents, pair_rows, pair_symbols, child_symbols = [], [], [], [], [], []
     for length in range(order + 1):
-        keys, values = [], []
-        for k in languages:
-            rows = _windows(coded[k], ends[k], length + 1)
-            key = np.zeros(len(rows), np.int64)
-            for at in range(length - 1, -1, -1):
-                key = key * symbols + rows[:, at]
-            found, n = np.unique(key * symbols + rows[:, length], return_counts=True)
-            keys.append(found)
-            values.append(n)
-        union = np.unique(np.concatenate([np.zeros(0, np.int64), *keys]))
-        table = np.zeros((len(union), len(languages)))
-        for j, (key, n) in enumerate(zip(keys, values, strict=True)):
-            table[np.searchsorted(union, key), j] = n
-        counts.append((union, table))
-
-    totals = []  # by length: contexts and how often each was seen
-    for key, table in counts:
-        context, start = np.unique(key // symbols, return_index=True)
-        totals.append((context, np.add.reduceat(table.sum(1), start) if len(start) else np.zeros(0)))
-    enough = np.concatenate([np.zeros(0), *[t for _, t in totals[1:]]])
-    least = max(min_count, np.sort(enough)[-max_contexts] if len(enough) > max_contexts else 0)
-
-    cost = [np.full((symbols, len(languages)), 8.0, np.float32)]  # of the context of no symbols at all: uniform
-    child_rows: list[np.ndarray] = []
-    node_of: dict[int, tuple[np.ndarray, np.ndarray]] = {}  # length: kept contexts and their numbers
-    number = 0
-    tables: list[np.ndarray] = []
-    for length in range(order + 1):
-        key, table = counts[length]
-        context, total = totals[length]
-        kept = context if length == 0 else context[total >= least]
+        found = [_window_counts(coded[k], ends[k], length, symbols) for k in languages]
+        key = np.unique(np.concatenate([np.arange(symbols) if length == 0 else np.zeros(0, np.int64), *[x for x, _ in found]]))
+        table = np.zeros((len(key), len(languages)), np.float32)
+        for j, (own, n) in enumerate(found):
+            table[np.searchsorted(key, own), j] = n
         if length:
-            shorter, numbers = node_of[length - 1]
-            # A context's parent lacks its first byte, the last digit of its key.
-            at = np.searchsorted(shorter, kept // symbols)
-            known = at < len(shorter)
-            known[known] = shorter[at[known]] == (kept // symbols)[known]
-            kept, parent = kept[known], numbers[at[known]]
-        if length == 0 and not len(kept):
-            kept = np.zeros(1, np.int64)
-        numbers = np.arange(number, number + len(kept))
-        number += len(kept)
-        node_of[length] = (kept, numbers)
-        seen = np.zeros((len(kept), symbols, len(languages)), np.float32)
-        row = np.searchsorted(kept, key // symbols)
-        inside = row < len(kept)
-        inside[inside] = kept[row[inside]] == (key // symbols)[inside]
-        seen[row[inside], (key % symbols)[inside]] = table[inside]
-        n, kinds = seen.sum(1, keepdims=True), (seen > 0).sum(1, keepdims=True)
-        fallback = cost[0][None] if length == 0 else np.concatenate(tables)[parent]
+            _, start, row = np.unique(key // symbols, return_index=True, return_inverse=True)
+            rare = np.add.reduceat(table, start) < min_count if len(start) else np.zeros((0, len(languages)), bool)
+            table[rare[row]] = 0
+            kept = table.any(1)
+            key, table = key[kept], table[kept]
+        if not len(key):
+            break
+        context, start, row = np.unique(key // symbols, return_index=True, return_inverse=True)
+        total, kinds = np.add.reduceat(table, start), np.add.reduceat(table > 0, start, dtype=np.float32)
         with np.errstate(divide="ignore", invalid="ignore"):
-            direct = -np.log2(seen / (n + kinds))
-            escape = np.where(n > 0, -np.log2(kinds / (n + kinds)), 0.0)
-        tables.append(np.where(seen > 0, direct, escape + fallback))
-        rows = np.full((len(kept), symbols), -1, np.int32)
-        child_rows.append(rows)
-        if length:
-            child_rows[length - 1][parent - node_of[length - 1][1][0] if len(parent) else parent, kept % symbols] = numbers
-    return ContextModel(languages, symbol, np.concatenate(child_rows), np.concatenate(tables).astype(np.float32).reshape(number * symbols, len(languages)), order)
+            direct = -np.log2(table / (total + kinds)[row])
+            own_escape = np.where(total > 0, -np.log2(kinds / (total + kinds)), 0).astype(np.float32)
+        if length == 0:
+            parent, summed, below = np.full(1, -1), own_escape, np.full_like(table, 8.0)  # uniform over bytes
+        else:
+            # A context's parent lacks its first byte, the last digit of its key. What a language
+            # keeps of a context, it keeps of the parent.
+            at = np.searchsorted(last_context, context // symbols)
+            parent, summed = last_number + at, last_escape[at] + own_escape
+            below = last_cost[np.searchsorted(last_key, key // symbols // symbols * symbols + key % symbols)]
+        cost = np.where(table > 0, direct, own_escape[row] + below).astype(np.float32)
+        costs.append(cost - summed[row])
+        escapes.append(summed)
+        parents.append(parent)
+        pair_rows.append(number + row)
+        pair_symbols.append(key % symbols)
+        child_symbols.append(context % symbols)
+        last_context, last_key, last_cost, last_escape, last_number = context, key, cost, summed, number
+        number += len(context)
+        if max_contexts is not None and number > max_contexts:
+            raise ValueError(f"more than {max_contexts} contexts")
+    parent = np.concatenate(parents)
+    children = SparseRows(parent[1:], np.concatenate(child_symbols)[1:], number, symbols)
+    pairs = SparseRows(np.concatenate(pair_rows), np.concatenate(pair_symbols), number, symbols)
+    return ContextModel(languages, symbol, children, parent.astype(np.int32), pairs, np.concatenate(costs), np.concatenate(escapes), order)
 
 
 def code_lengths(model: ContextModel, texts: list[bytes]) -> np.ndarray:
@@ -149,8 +168,6 @@ def code_lengths(model: ContextModel, texts: list[bytes]) -> np.ndarray:
         return out
     starts = np.cumsum(sizes) - sizes
     full = np.flatnonzero(sizes)
-    begin = np.zeros(len(data), bool)
-    begin[starts[full]] = True
     # room[i]: how many bytes of the same text lie before i, up to the order
     room = np.full(len(data), model.order, np.int8)
     for back in range(model.order):
@@ -158,15 +175,23 @@ def code_lengths(model: ContextModel, texts: list[bytes]) -> np.ndarray:
         at = at[back < sizes[full]]
         room[at] = back
     node = np.zeros(len(data), np.int32)
-    flat, width = model.child.ravel(), model.symbols
     going = np.arange(len(data), dtype=np.int64)
     for depth in range(model.order):
         going = going[room[going] > depth]
-        found = flat[node[going] * width + data[going - depth - 1]]
-        known = found >= 0
+        found, known = model.children.find(node[going], data[going - depth - 1])
         going = going[known]
-        node[going] = found[known]
-    out[full] = np.add.reduceat(model.cost[node * width + data], starts[full], axis=0, dtype=np.float64)
+        node[going] = found[known] + 1
+    # The pair of each byte is in its context or else in the longest shorter one; the root has all.
+    pair, having = model.pairs.find(node, data)
+    going = np.flatnonzero(~having)
+    above = model.parent[node[going]]
+    while len(going):
+        pair[going], having = model.pairs.find(above, data[going])
+        going, above = going[~having], model.parent[above[~having]]
+    for j in range(0, len(model.languages), LANGUAGES_AT_ONCE):
+        some = slice(j, j + LANGUAGES_AT_ONCE)
+        bits = model.cost[:, some][pair] + model.escape[:, some][node]
+        out[full, some] = np.add.reduceat(bits, starts[full], axis=0, dtype=np.float64)
     return out
 
 
@@ -176,12 +201,14 @@ def posterior(bits: np.ndarray) -> np.ndarray:
     return p / p.sum(1, keepdims=True)
 
 
-def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_bytes: int, max_languages: int, lang: str = "lang", text: str = "text") -> dict[str, list[bytes]]:
-    """Texts to learn from: a random sample of whole documents of each of the max_languages most
-    frequent languages among the rows that satisfy ``learn``, within the bounds of each language."""
+def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_bytes: int, max_languages: int | None = None, lang: str = "lang", text: str = "text") -> dict[str, list[bytes]]:
+    """Texts to learn from: a random sample of whole documents of each language among the rows
+    that satisfy ``learn`` (of the max_languages most frequent ones, where given), within the
+    bounds of each language."""
     body = F.col(text).cast("binary")
     usable = docs.where(learn & F.col(lang).isNotNull() & (F.octet_length(body) <= train_bytes)).select(F.col(lang).alias("lang"), body.alias("body"))
-    counts = usable.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_languages).collect()
+    counts = usable.groupBy("lang").count().orderBy(F.desc("count"), "lang")
+    counts = (counts if max_languages is None else counts.limit(max_languages)).collect()
     # Somewhat more than the bound is drawn, in random order by content, and cut to it.
     shares = {r["lang"]: min(1.0, 1.2 * per_language / r["count"]) for r in counts}
     order = Window.partitionBy("lang").orderBy(F.xxhash64("body"), "body")
@@ -192,11 +219,11 @@ def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_by
     return {k: v for k, v in found.items() if v}
 
 
-def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 400, train_bytes: int = 2_000_000, max_languages: int = 64, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 400, train_bytes: int = 2_000_000, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """One row per document: key, the columns to carry (the text among them or not), lang_pred and score."""
     spark, carry = docs.sparkSession, carry or []
     small_batches(spark)
-    model = train(sample_languages(docs, learn, per_language, train_bytes, max_languages, lang, text), order)
+    model = train(sample_languages(docs, learn, per_language, train_bytes, lang=lang, text=text), order)
     shared = spark.sparkContext.broadcast(model)
 
     def predict(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

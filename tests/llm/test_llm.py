@@ -162,6 +162,45 @@ def test_language_sample_keeps_its_bounds(spark):
     assert all(len(v) <= 40 and 1_000 < sum(map(len, v)) <= 1_500 for v in found.values())
 
 
+def test_language_model_keeps_every_context():
+    g = random.Random(5)
+    docs = lambda letters, n: [bytes(g.choices(letters, k=500)) for _ in range(n)]
+    samples = {"a": docs(b"abcdefghijklmnop", 60), "b": docs(b"bcdefghijklmnopq", 60), "c": docs(b"lmnopqrst", 1)}
+    model = language.train(samples)
+    counts = {k: {} for k in samples}
+    for k, own in samples.items():
+        for d in own:
+            for i in range(len(d)):
+                for n in range(min(i, 4) + 1):
+                    after = counts[k].setdefault(d[i - n : i], {})
+                    after[d[i]] = after.get(d[i], 0) + 1
+    assert len(model.parent) == len(set().union(*counts.values())) > 12_000
+
+    def bits(k, t):
+        total = 0.0
+        for i, c in enumerate(t):
+            n = next(n for n in range(min(i, 4), -1, -1) if any(t[i - n : i] in x for x in counts.values()))
+            known = [counts[k][t[i - m : i]] for m in range(n, -1, -1) if t[i - m : i] in counts[k]]
+            for after in known:
+                size = sum(after.values()) + len(after)
+                total -= np.log2(after.get(c, len(after)) / size)
+                if c in after:
+                    break
+            else:
+                total += 8
+        return total
+
+    texts = [d[:80] for own in samples.values() for d in own[:2]] + docs(b"aclqz \xff", 2)
+    assert np.allclose(language.code_lengths(model, texts), [[bits(k, t) for k in "abc"] for t in texts], atol=1e-2)
+
+
+def test_language_sample_has_every_language(spark):
+    rows = [(i, f"word{i}", f"l{i % 70:02}", "a", 0.0) for i in range(140)]
+    found = language.sample_languages(spark.createDataFrame(rows, SCHEMA), F.lit(True), 40, 1_500)
+    assert len(found) == 70
+    assert {r.lang_pred for r in language.identify(spark.createDataFrame(rows, SCHEMA), F.lit(True)).collect()} == set(found)
+
+
 @pytest.mark.parametrize("path", [BYTES, WORDS])
 def test_encoding_equals_the_library(path):
     g, signs = random.Random(2), " \nab'sZé1.,!É9x-"
