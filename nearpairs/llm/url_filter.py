@@ -10,9 +10,12 @@ rules decide, or from any labelled table.
 A model of order K predicts a character from up to K before it, by Witten-Bell
 smoothing down to a uniform distribution. Only windows of K+1 characters are counted;
 shorter ones are sums of these. What scoring needs is one signed number per seen window
-and per seen context, and these tables are cut to ``max_grams`` rows each, so their
-broadcast has a fixed bound. Numbers are scaled to integers: sums do not depend on the
-order of rows. Everything is DataFrame functions; no Python runs on executors.
+and per seen context. These tables are whole and grow with the input, so they are joined
+by shuffle: every different window of the pages is scored once, shortest first, so that
+a join key has no more rows than there are characters. The scores go to the places of the
+windows: the ``BROADCAST_ROWS`` most frequent windows by broadcast, any others by shuffle.
+Numbers are scaled to integers: sums do not depend on the order of rows. Everything is
+DataFrame functions; no Python runs on executors.
 
 Cases: a null URL or one without "://" has empty host and path; repeated rows are judged
 alike; where one of the two classes has no URL, every URL that no rule fits is allowed;
@@ -33,6 +36,9 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Log-likelihood differences are counted in this fraction of a nat.
 SCALE = 1_000_000
 
+#: So many windows at most are broadcast; a window beyond is one of rare ones.
+BROADCAST_ROWS = 65_536
+
 #: Stand before and after a URL in the models.
 START, END = "\u0002", "\u0003"
 
@@ -66,7 +72,7 @@ def _windows(rows: DataFrame, order: int) -> DataFrame:
     return rows.withColumn("_padded", padded).select("*", at).withColumn("gram", F.expr(f"substring(_padded, _at, {order + 1})")).drop("_padded", "_at")
 
 
-def fit_ratio(labelled: DataFrame, order: int = 3, alphabet: int = 256, max_grams: int = 65_536) -> tuple[list[DataFrame], list[DataFrame]]:
+def fit_ratio(labelled: DataFrame, order: int = 3, alphabet: int = 256) -> tuple[list[DataFrame], list[DataFrame]]:
     """Tables (gram, d) and (context, d) for each order, from rows (line, accepted).
 
     d is the scaled difference of log-probability, rejected less accepted: of a seen
@@ -98,27 +104,46 @@ def fit_ratio(labelled: DataFrame, order: int = 3, alphabet: int = 256, max_gram
         level = cut(joined.select("gram", "a", "r", smoothed("a", "na", "ta", "la").alias("pa"), smoothed("r", "nr", "tr", "lr").alias("pr")))
         lower = level.select(F.col("gram").alias("short"), F.col("pa").alias("la"), F.col("pr").alias("lr"))
         scaled = lambda x: F.round(x * SCALE).cast("long")
-        seen.append(level.orderBy(F.desc(F.col("a") + F.col("r")), "gram").limit(max_grams).select("gram", scaled(F.log("pr") - F.log("pa")).alias("d")))
+        seen.append(level.select("gram", scaled(F.log("pr") - F.log("pa")).alias("d")))
         back = lambda t, n: F.when(F.col(n) > 0, F.log(F.col(t) / (F.col(n) + F.col(t)))).otherwise(F.lit(0.0))
-        backs.append(stats.orderBy(F.desc(F.col("na") + F.col("nr")), "context").limit(max_grams).select("context", scaled(back("tr", "nr") - back("ta", "na")).alias("d")))
+        backs.append(stats.select("context", scaled(back("tr", "nr") - back("ta", "na")).alias("d")))
     return seen, backs
 
 
 def score_lines(rows: DataFrame, model: tuple[list[DataFrame], list[DataFrame]], key: str) -> DataFrame:
     """Rows (key, score): the mean over characters of the log-likelihood difference in nats."""
+    spread = _windows(rows.select(key, "line"), len(model[0]) - 1).select(key, "gram")
+    values = score_windows(spread.groupBy("gram").agg(F.count("*").alias("n")), model)
+    if values.count() <= BROADCAST_ROWS:
+        scored = spread.join(F.broadcast(values.drop("n")), "gram")
+    else:
+        least = values.orderBy(F.desc("n")).limit(BROADCAST_ROWS).agg(F.min("n")).first()[0]
+        often = values.where(F.col("n") > least).drop("n")
+        near = spread.join(F.broadcast(often), "gram", "left")
+        far = near.where("value is null").select(key, "gram").join(values.where(F.col("n") <= least).hint("merge"), "gram")
+        scored = near.where("value is not null").select(key, "value").unionByName(far.select(key, "value"))
+    return scored.groupBy(key).agg((F.sum("value") / F.count("*") / SCALE).alias("score"))
+
+
+def score_windows(windows: DataFrame, model: tuple[list[DataFrame], list[DataFrame]]) -> DataFrame:
+    """Rows (gram, n) of different windows with ``value``, the scaled difference of each."""
     seen, backs = model
-    order = len(seen) - 1
-    spread = _windows(rows.select(key, "line"), order)
-    for k in range(order, -1, -1):
-        gram = seen[k].select(F.col("gram").alias(f"g{k}"), F.col("d").alias(f"d{k}"))
-        spread = spread.withColumn(f"g{k}", F.expr(f"substring(gram, {order - k + 1})")).join(F.broadcast(gram), f"g{k}", "left")
+    windows = cut(windows)
+    levels = [windows]  # suffixes of the windows, by length
+    for _ in seen[1:]:
+        levels.insert(0, levels[0].select(F.expr("substring(gram, 2)").alias("gram")).distinct())
+    value = None
+    for k, level in enumerate(levels):
+        found = level.join(seen[k], "gram", "left")
         if k:
-            back = backs[k].select(F.col("context").alias(f"c{k}"), F.col("d").alias(f"b{k}"))
-            spread = spread.withColumn(f"c{k}", F.expr(f"substring(gram, {order - k + 1}, {k})")).join(F.broadcast(back), f"c{k}", "left")
-    value = F.coalesce(F.col("d0"), F.lit(0))
-    for k in range(1, order + 1):
-        value = F.coalesce(F.col(f"d{k}"), F.coalesce(F.col(f"b{k}"), F.lit(0)) + value)
-    return spread.groupBy(key).agg((F.sum(value) / F.count("*") / SCALE).alias("score"))
+            found = found.withColumn("context", F.expr(f"substring(gram, 1, {k})")).join(backs[k].withColumnRenamed("d", "back"), "context", "left")
+            shorter = value.select(F.col("gram").alias("short"), F.col("value").alias("below"))
+            found = found.withColumn("short", F.expr("substring(gram, 2)")).join(shorter, "short")
+            best = F.coalesce("d", F.coalesce("back", F.lit(0)) + F.col("below"))
+        else:
+            best = F.coalesce("d", F.lit(0))
+        value = found.select(*level.columns, best.cast("long").alias("value"))
+    return cut(value)
 
 
 def filter_urls(pages: DataFrame, rules: Sequence[tuple[str, str]], labelled: DataFrame | None = None, order: int = 3, key: str = "page_id", url: str = "url") -> DataFrame:

@@ -269,6 +269,37 @@ def test_url_models_tell_classes_apart(spark):
     assert score[0] < 0 < score[1]
 
 
+@pytest.mark.parametrize("broadcast", [65_536, 500])
+def test_url_models_keep_rare_windows(spark, monkeypatch, broadcast):
+    monkeypatch.setattr(url_filter, "BROADCAST_ROWS", broadcast)
+    g = random.Random(4)
+    lines = [("site.org/" + "".join(g.choices("abcdefghijklmnopqrstuvwxyz0123456789", k=40)), i % 2 == 0) for i in range(3_000)]
+    counts = [[{}, {}] for _ in range(4)]  # by order and class: context, then character
+    for line, accepted in lines:
+        padded = url_filter.START * 3 + line + url_filter.END
+        for i in range(3, len(padded)):
+            for k in range(4):
+                after = counts[k][accepted].setdefault(padded[i - k : i], {})
+                after[padded[i]] = after.get(padded[i], 0) + 1
+    assert len({c + x for own in counts[3] for c, after in own.items() for x in after}) > 65_536
+
+    def chance(accepted, context, x):
+        below = chance(accepted, context[1:], x) if context else 1 / 256
+        after = counts[len(context)][accepted].get(context)
+        return (after.get(x, 0) + len(after) * below) / (sum(after.values()) + len(after)) if after else below
+
+    def score(line):
+        padded = url_filter.START * 3 + line + url_filter.END
+        return sum(np.log(chance(False, padded[i - 3 : i], padded[i]) / chance(True, padded[i - 3 : i], padded[i])) for i in range(3, len(padded))) / (len(line) + 1)
+
+    model = url_filter.fit_ratio(spark.createDataFrame(lines, "line string, accepted boolean"))
+    rows = spark.createDataFrame([*enumerate(x for x, _ in lines), (-1, "other/ZZ-é"), (-2, "")], "k long, line string")
+    found = {r.k: r.score for r in url_filter.score_lines(rows, model, "k").collect()}
+    assert len(found) == 3_002
+    for k in range(0, 3_000, 100):
+        assert abs(found[k] - score(lines[k][0])) < 1e-4
+
+
 def edits(p, t):
     row = [0] * (len(t) + 1)
     for i, c in enumerate(p, 1):
