@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from nearpairs.functions.geometry import axis_gap, mindist2, points_dist2, square
 from nearpairs.operators.band import candidates, extent_of, ordered_limit, ranked
-from nearpairs.operators.topk import empty_result, in_leaves, tighten
+from nearpairs.operators.topk import empty_result, in_leaves, tighten, topk_of_points
 from nearpairs.plans.bounds import PairStats, correct_radius, fit_power_law, power_radius, uniform_radius
 from nearpairs.plans.frontier import Options, Trace, descend, leaf_pairs_within
 from nearpairs.plans.index import TileIndex, build_index
@@ -144,6 +144,8 @@ def staged_topk_result(r: DataFrame, s: DataFrame, k: int, est: Estimate = "unif
     return StagedResult(ranked(ordered_limit(found, k, ties)), rings.cutoffs, estimate, trace)
 
 
-def staged_topk(r: DataFrame, s: DataFrame, k: int, **how) -> DataFrame:
+def staged_topk(r: DataFrame, s: DataFrame, k: int, geom: bool = False, **how) -> DataFrame:
     """The k closest pairs of two views, by an estimate and repair."""
+    if geom:
+        return topk_of_points(staged_topk, r, s, k, **how)
     return staged_topk_result(r, s, k, **how).rows

@@ -14,12 +14,13 @@ Jobs per query: the height of the trees and a few more; nothing per node pair.
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import mindist2, points_dist2, square
+from nearpairs.functions.geometry import BOX, mindist2, points_dist2, square
 from nearpairs.operators.band import band_join, candidate_count, extent_of, ordered_limit, ranked, sided
 from nearpairs.plans.bounds import kth_bound
 from nearpairs.plans.frontier import BROADCAST_NODES, Options, Trace, descend
@@ -120,6 +121,27 @@ def sweep_topk_result(r: DataFrame, s: DataFrame, k: int, options: Options | Non
     return JoinResult(rows, trace, bound)
 
 
-def sweep_topk(r: DataFrame, s: DataFrame, k: int, **how) -> DataFrame:
+def topk_of_points(join: Callable[..., DataFrame], r: DataFrame, s: DataFrame, k: int, ties: str = "strict", **how) -> DataFrame:
+    """The k closest pairs of objects of several points, by a join of their points.
+
+    Boxes of such objects may nearly all meet, their points do not. Two objects have at most
+    m_r * m_s pairs of points, so the k * m_r * m_s nearest pairs of points, with all at the
+    last distance, hold k pairs of objects and any nearer one.
+    """
+    most = [v.agg(F.max(F.size("geom"))).first()[0] or 1 for v in (r, s)]
+
+    def spread(view: DataFrame, m: int) -> DataFrame:
+        point = view.select("id", F.posexplode("geom").alias("_at", "_p"))
+        return point.select((F.col("id") * m + F.col("_at")).alias("id"), *[F.col(f"_p.{c[0]}").alias(c) for c in BOX]).dropna()
+
+    near = join(spread(r, most[0]), spread(s, most[1]), k * most[0] * most[1], ties="with_ties", **how)
+    whole = lambda t, m: F.expr(f"({t}_id - pmod({t}_id, {m})) div {m}").alias(f"{t}_id")
+    pairs = near.select(whole("r", most[0]), whole("s", most[1]), "d2").groupBy("r_id", "s_id").agg(F.min("d2").alias("d2"))
+    return ranked(ordered_limit(pairs, k, ties))
+
+
+def sweep_topk(r: DataFrame, s: DataFrame, k: int, geom: bool = False, **how) -> DataFrame:
     """The k closest pairs of two views: rank, r_id, s_id, d2, dist."""
+    if geom:
+        return topk_of_points(sweep_topk, r, s, k, **how)
     return sweep_topk_result(r, s, k, **how).rows

@@ -139,9 +139,8 @@ def w6(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
 
 def w7(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """Line items of an order as one object of several points; even and odd orders."""
-    few = numbered_lineitem(spark, sf_dir).where("l_orderkey < 600")
     point = F.struct(F.expr(days("l_shipdate")).cast("long").alias("x"), F.expr(cents("l_extendedprice")).alias("y"))
-    many = few.groupBy("l_orderkey").agg(F.collect_list(point).alias("geom"))
+    many = table(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.collect_list(point).alias("geom"))
     return tuple(SpatialView(many.where(F.col("l_orderkey") % 2 == odd), "l_orderkey", geom="geom").frame() for odd in (0, 1))
 
 

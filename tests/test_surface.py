@@ -1,4 +1,5 @@
 import duckdb
+import numpy as np
 import pytest
 from helpers import frame, plain_topk, random_points, rows_of
 from pyspark.sql import functions as F
@@ -33,6 +34,22 @@ def test_queries_equal_their_sql(spark, duck, name):
     assert got == sorted(want.select(*[f'"{c}"' for c in columns]).fetchall(), key=repr)
 
 
+def test_w7_has_all_orders(spark, duck):
+    rows = duck.sql("select l_orderkey, datediff('day', date '1995-01-01', l_shipdate::date), round(l_extendedprice * 100)::bigint from lineitem").fetchall()
+    shapes = [{}, {}]
+    for order, day, y in rows:
+        shapes[order % 2].setdefault(order, []).append((day * views.DAY, y))
+    assert max(max(x) for x in shapes) > 600
+    points = [np.array(sorted((i, *p) for i, own in x.items() for p in own), np.int64) for x in shapes]
+    d2 = sum(np.subtract.outer(points[0][:, c], points[1][:, c]) ** 2 for c in (1, 2))
+    start = [np.flatnonzero(np.diff(p[:, 0], prepend=-1)) for p in points]
+    d2 = np.minimum.reduceat(np.minimum.reduceat(d2, start[0], axis=0), start[1], axis=1)
+    i, j = np.unravel_index(np.argsort(d2, axis=None, kind="stable")[:1_000], d2.shape)  # rows stand by order
+    want = [(int(d2[a, b]), int(points[0][start[0][a], 0]), int(points[1][start[1][b], 0])) for a, b in zip(i, j, strict=True)]
+    for name in ("sweep_topk_w7", "staged_topk_w7"):
+        assert rows_of(workloads.queries()[name](spark, SF)) == want
+
+
 def test_every_oracle_has_a_query():
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
 
