@@ -22,7 +22,7 @@ from nearpairs.sources import views
 ENTRY_BYTES, PAGE_BYTES = 48, 4096
 MEMORY_KB = [64, 128, 256, 512, 1024]
 FACTORS = [0.1, 0.2, 0.5, 0.8, 1.0, 1.25, 2.0, 5.0, 10.0]
-KS = [10, 100, 1_000]
+KS = [10, 100, 1_000, 10_000, 100_000]
 
 
 def _pairs(name: str, spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, list[int]]:
@@ -63,13 +63,13 @@ def index_modes(name: str, spark: SparkSession, d: str) -> DataFrame:
 def queue_memory(name: str, spark: SparkSession, d: str) -> DataFrame:
     """Writes, splits and swap-ins by memory of the pending queue, smallest first."""
     r, s, ks = _pairs(name, spark, d)
-    return traced(r, s, [(m, ks[-1], {"capacity": max(16, kb * 1024 // ENTRY_BYTES // 16)}) for kb in MEMORY_KB for m in ("onesided_topk", "sweep_topk", "staged_topk")])
+    return traced(r, s, [(m, ks[-1], {"capacity": kb * 1024 // ENTRY_BYTES}) for kb in MEMORY_KB for m in ("onesided_topk", "sweep_topk", "staged_topk")])
 
 
 def tree_buffer(name: str, spark: SparkSession, d: str) -> DataFrame:
     """Node fetches by buffer, smallest first."""
     r, s, ks = _pairs(name, spark, d)
-    return traced(r, s, [(m, ks[-1], {"buffer_nodes": kb * 1024 // PAGE_BYTES // 4}) for kb in MEMORY_KB for m in ("onesided_topk", "sweep_topk", "staged_topk")])
+    return traced(r, s, [(m, ks[-1], {"buffer_nodes": kb * 1024 // PAGE_BYTES}) for kb in MEMORY_KB for m in ("onesided_topk", "sweep_topk", "staged_topk")])
 
 
 def estimate_factors(name: str, spark: SparkSession, d: str) -> DataFrame:
@@ -90,7 +90,7 @@ def estimators(name: str, spark: SparkSession, d: str) -> DataFrame:
     return table.withColumns({"uniform_ratio": ratio("uniform"), "power_ratio": ratio("power")})
 
 
-def stepwise(name: str, spark: SparkSession, d: str, pages: int = 5, size: int = 400) -> DataFrame:
+def stepwise(name: str, spark: SparkSession, d: str, pages: int = 10, size: int = 10_000) -> DataFrame:
     """When a cursor had to widen: by estimates and by the true distance of each page."""
     r, s = views.VIEWS[name](spark, d)
     true = [x["dist"] for x in sweep_topk(r, s, pages * size).where(F.col("rank") % size == 0).orderBy("rank").collect()]

@@ -5,7 +5,7 @@ from helpers import frame, plain_topk, random_points, rows_of
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from nearpairs import sqlapi, workloads
+from nearpairs import experiments, sqlapi, workloads
 from nearpairs.operators.cursor import staged_cursor, write_pages
 from nearpairs.sources import views
 from nearpairs.sources.generator import PointSource
@@ -50,6 +50,21 @@ def test_w7_has_all_orders(spark, duck):
         assert rows_of(workloads.queries()[name](spark, SF)) == want
 
 
+def test_experiments_take_the_whole_range(spark, monkeypatch):
+    runs = {}
+    monkeypatch.setattr(experiments, "traced", lambda r, s, plan: runs.setdefault("plan", plan))
+    monkeypatch.setattr(experiments.views, "VIEWS", {"all": lambda *_: (spark.range(400), spark.range(300))})
+    for method in (experiments.kjoin, experiments.cursors):
+        runs.clear()
+        method("all", spark, SF)
+        assert sorted({k for _, k, _ in runs["plan"]}) == workloads.K_RANGE
+    for method, name, unit in ((experiments.queue_memory, "capacity", experiments.ENTRY_BYTES), (experiments.tree_buffer, "buffer_nodes", experiments.PAGE_BYTES)):
+        runs.clear()
+        method("all", spark, SF)
+        assert {k for _, k, _ in runs["plan"]} == {100_000}
+        assert sorted({how[name] for *_, how in runs["plan"]}) == [kb * 1024 // unit for kb in experiments.MEMORY_KB]
+
+
 def test_every_oracle_has_a_query():
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
 
