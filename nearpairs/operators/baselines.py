@@ -3,17 +3,18 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import mindist2, points_dist2, square
+from nearpairs.functions.geometry import BOX, maxdist2, mindist2, points_dist2, square
 from nearpairs.operators.band import band_join, extent_of, ordered_limit, ranked, sided
-from nearpairs.operators.topk import empty_result, finish
-from nearpairs.plans.bounds import PairStats, correct_radius, pair_stats
-from nearpairs.plans.frontier import Options, Trace, expand, root_pair, swept
-from nearpairs.plans.index import build_index
+from nearpairs.operators.segqueue import SegmentTable
+from nearpairs.operators.topk import empty_result
+from nearpairs.plans.bounds import PairStats, correct_radius, counted_bound, pair_stats
+from nearpairs.plans.frontier import Options, Trace, below, expand, root_pair, swept
+from nearpairs.plans.index import TileIndex, build_index
 from nearpairs.session import cut
 
 
@@ -60,52 +61,99 @@ def guess_restart(r: DataFrame, s: DataFrame, k: int, first: float, grow: float
     return empty_result(r)
 
 
+def objects_of(pairs: DataFrame, index: TileIndex, tag: str, o: Options) -> DataFrame:
+    """Replace the leaves of one side of each pair by their objects."""
+    own = sided(index.objects, tag, ("strip", "tile")).withColumn(f"{tag}_n", F.lit(1).cast("long"))
+    other = pairs.drop(*[f"{tag}_{c}" for c in (*BOX, "n")], "axis", "mind2", "maxd2")
+    found = other.join(own, [f"{tag}_strip", f"{tag}_tile"]).drop(f"{tag}_strip", f"{tag}_tile")
+    return found.withColumns({"mind2": mindist2(metric=o.metric), "maxd2": maxdist2(metric=o.metric)})
+
+
+def one_sided_steps(r: TileIndex, s: TileIndex, o: Options) -> list[Callable[[DataFrame], DataFrame]]:
+    """What expands one node of each pair, from the roots to object pairs: the higher node, at the end the leaf of r and then that of s."""
+    at, steps = (r.height - 1, s.height - 1), []
+    while at != (0, 0):
+        steps.append(lambda pairs, at=at: expand(pairs, r, s, at, math.inf, math.inf, o))
+        at = below(at, o)
+    return [*steps, lambda pairs: objects_of(pairs, r, "r", o), lambda pairs: objects_of(pairs, s, "s", o)]
+
+
 def onesided_topk(r: DataFrame, s: DataFrame, k: int, options: Options | None = None, leaf_cap: int = 256, trace: Trace | None = None) -> DataFrame:
-    """Expands one node of a pair at a time, the higher one, and tests every resulting pair by distance only."""
-    o = options or Options(expansion="one", tie="depth", bound_source="objects")
+    """Expands one node of a pair at a time, down to objects, and tests every resulting pair by its
+    distance only; the bound falls with the counts of each level."""
+    o = options or Options(expansion="one", tie="depth")
     ri, si = build_index(r, leaf_cap), build_index(s, leaf_cap)
     if k <= 0 or not ri.stats.n or not si.stats.n:
         return empty_result(r)
-    at, bound = (ri.height - 1, si.height - 1), math.inf
-    pairs = swept(root_pair(ri, si), bound, o)
-    while at != (0, 0):
-        pairs, at = expand(pairs, ri, si, at, bound, bound, o)
-        pairs = cut(pairs)
-        if trace is not None:
-            trace.add(*at, pairs.count(), bound)
-    return finish(pairs, bound, ri, si, k, o, False, "strict")[0]
+    bound, pairs = math.inf, swept(root_pair(ri, si), math.inf, o)
+    steps = one_sided_steps(ri, si, o)
+    for number, step in enumerate(steps, 1):
+        bound = min(bound, math.sqrt(counted_bound(pairs, k)))
+        pairs = step(pairs)
+        if math.isfinite(bound):
+            pairs = pairs.where(F.col("mind2") <= square(bound))
+        if number < len(steps):
+            pairs = cut(pairs)
+            if trace is not None:
+                trace.add(number, number, pairs.count(), bound)
+    return ranked(ordered_limit(pairs.select("r_id", "s_id", F.col("mind2").alias("d2")), k))
 
 
 def onesided_cursor(r: DataFrame, s: DataFrame, page: int, leaf_cap: int = 256, metric: str = "l2") -> Iterator[DataFrame]:
-    """Pages in ascending distance without a bound: node pairs of both sides are expanded one side
-    at a time and handed out segment by segment of the distance."""
+    """Pages in ascending distance without a bound, from the pending pairs.
+
+    Pairs of nodes, of an object and a leaf, and of objects wait until the radius reaches their
+    distance. Then one node of each is expanded, whatever its children's distance; object pairs
+    beyond the radius wait in segments of distance, of which only those within it are read.
+    """
     o = Options(expansion="one", tie="depth", bound_source="objects", metric=metric)
     ri, si = build_index(r, leaf_cap), build_index(s, leaf_cap)
     if not ri.stats.n or not si.stats.n:
         return
-    at = (ri.height - 1, si.height - 1)
-    pairs = swept(root_pair(ri, si), math.inf, o)
-    while at != (0, 0):
-        pairs, at = expand(pairs, ri, si, at, math.inf, math.inf, o)
-    cut(pairs)
+    steps = one_sided_steps(ri, si, o)
+    pending: list[DataFrame | None] = [cut(swept(root_pair(ri, si), math.inf, o)), *[None] * (len(steps) - 1)]
     stats = PairStats(ri.stats, si.stats)
-    limit, extent = stats.diameter() + 1, extent_of(r, s)
-    step = stats.density(metric) * page
+    limit, step = stats.diameter() + 1, stats.density(metric) * page
+    far = SegmentTable(r.sparkSession, page, stats.density(metric))
     low2, radius, given = -1.0, math.sqrt(step), 0
-    waiting: DataFrame | None = None
-    while True:
-        radius = min(radius, limit)
-        ring = band_join(r, s, radius, metric, extent=extent).where(F.col("d2") > low2)
-        waiting = cut(ring if waiting is None else waiting.unionByName(ring))
-        low2 = square(radius)
-        while (n := waiting.count()) >= page or (radius >= limit and n):
-            out = cut(ranked(waiting.orderBy("d2", "r_id", "s_id").limit(page)).withColumn("rank", F.col("rank") + given))
-            given += out.count()
-            yield out
-            waiting = cut(waiting.join(out.select("r_id", "s_id"), ["r_id", "s_id"], "left_anti"))
-        if radius >= limit:
-            return
-        radius = max(math.sqrt(low2 + step), 1.2 * radius)
+    ready: DataFrame | None = None
+    last: tuple | None = None
+    try:
+        while True:
+            radius = min(radius, limit)
+            for i, expand_one in enumerate(steps):
+                if pending[i] is None:
+                    continue
+                near = F.col("mind2") <= square(radius)
+                found, pending[i] = expand_one(pending[i].where(near)), pending[i].where(~near)
+                if i + 1 == len(steps):
+                    far.add(found.select("r_id", "s_id", F.col("mind2").alias("d2")))
+                else:
+                    pending[i + 1] = cut(found if pending[i + 1] is None else found.unionByName(pending[i + 1]))
+            ring = far.upto(square(radius)).where(F.col("d2") > low2)
+            left = ring if ready is None else ready.where(after(last)).unionByName(ring)
+            ready, low2 = cut(left), square(radius)
+            waiting = ready.count()
+            while waiting >= page or (radius >= limit and waiting):
+                rest = ready if last is None else ready.where(after(last))
+                out = cut(ranked(rest.orderBy("d2", "r_id", "s_id").limit(page)).withColumn("rank", F.col("rank") + given))
+                n = out.count()
+                last = tuple(out.orderBy(F.desc("rank")).select("d2", "r_id", "s_id").first())
+                given, waiting = given + n, waiting - n
+                yield out
+            if radius >= limit:
+                return
+            radius = max(math.sqrt(low2 + step), 1.2 * radius)
+    finally:
+        far.remove()
+
+
+def after(key: tuple | None) -> Column:
+    """Pairs that come after (d2, r_id, s_id) in the order of distance."""
+    if key is None:
+        return F.lit(True)
+    d2, r, s = key
+    return (F.col("d2") > d2) | ((F.col("d2") == d2) & ((F.col("r_id") > r) | ((F.col("r_id") == r) & (F.col("s_id") > s))))
 
 
 def mbr_rank_then_refine(r: DataFrame, s: DataFrame, k: int) -> DataFrame:

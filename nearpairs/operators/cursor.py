@@ -15,11 +15,11 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.operators.band import extent_of
+from nearpairs.operators.band import ranked
 from nearpairs.operators.staged import Estimate, Rings, initial_radius
 from nearpairs.operators.topk import empty_result
 from nearpairs.plans.bounds import PairStats, correct_radius
-from nearpairs.plans.frontier import Options
+from nearpairs.plans.frontier import Options, Waves
 from nearpairs.plans.index import TileIndex, build_index
 from nearpairs.session import cut
 
@@ -71,8 +71,6 @@ class PairCursor:
         if self.last is not None:
             d2, r, s = self.last
             rest = rest.where((F.col("d2") > d2) | ((F.col("d2") == d2) & ((F.col("r_id") > r) | ((F.col("r_id") == r) & (F.col("s_id") > s)))))
-        from nearpairs.operators.band import ranked
-
         page = cut(ranked(rest.orderBy("d2", "r_id", "s_id").limit(n)).withColumn("rank", F.col("rank") + self.emitted))
         end = page.orderBy(F.desc("rank")).select("d2", "r_id", "s_id").first()
         if end:
@@ -101,7 +99,7 @@ def staged_cursor(r: DataFrame, s: DataFrame, step: int = 10_000, growth: float
         return PairCursor(None, None, step, growth, correction, 0.0, empty)
     stats = PairStats(ri.stats, si.stats)
     e = initial_radius(est, stats, step, r, s, o.metric)
-    return PairCursor(Rings(ri, si, o, extent_of(ri.objects, si.objects), geom=geom, ring=ring), stats, step, growth, correction, e, empty, estimates=estimates)
+    return PairCursor(Rings(Waves(ri, si, o), geom, ring), stats, step, growth, correction, e, empty, estimates=estimates)
 
 
 def write_pages(cursor: PairCursor, path: str, n: int, most: int) -> int:

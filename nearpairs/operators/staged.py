@@ -2,10 +2,12 @@
 
 A stage joins at an estimated cutoff e. It is complete for pairs at distance e at most,
 its safe radius, and only those count; pairs with both axis gaps within e but a larger
-distance are found on the way and held. If fewer than k pairs are safe, the estimate is
-corrected from what was found and the next stage joins only the ring that is missing:
-pairs with an axis gap beyond the last cutoff and within the new one. Nothing is found
-twice, and no pair is lost whatever the estimate was.
+distance are found on the way and held. The estimate prunes node pairs as well: children
+with a longer gap on the axis of their parents are left, and the parents are kept for
+repair. If fewer than k pairs are safe, the estimate is corrected from what was found and
+the next stage takes up the repair set: children and objects with an axis gap beyond the
+last cutoff and within the new one. Nothing is found twice, and no pair is lost whatever
+the estimate was.
 
 An over-estimate shows as a bound below it (from counts, before any object is read) and
 is replaced by the bound, so the join then behaves as the one-stage join does.
@@ -21,10 +23,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearpairs.functions.geometry import axis_gap, mindist2, points_dist2, square
-from nearpairs.operators.band import candidates, extent_of, ordered_limit, ranked
+from nearpairs.operators.band import candidates, ordered_limit, ranked
 from nearpairs.operators.topk import empty_result, in_leaves, tighten, topk_of_points
 from nearpairs.plans.bounds import PairStats, correct_radius, fit_power_law, power_radius, uniform_radius
-from nearpairs.plans.frontier import Options, Trace, descend, leaf_pairs_within
+from nearpairs.plans.frontier import Options, Trace, Waves
 from nearpairs.plans.index import TileIndex, build_index
 from nearpairs.session import cut
 
@@ -61,30 +63,35 @@ def sampled_radius(r: DataFrame, s: DataFrame, k: int, stats: PairStats, metric:
 class Rings:
     """Finds pairs ring by ring; ``safe`` is the radius up to which everything is found."""
 
-    r: TileIndex
-    s: TileIndex
-    options: Options
-    extent: float
-    pairs: DataFrame | None = None  # of leaves, with mind2: all within reach
-    reach: float = -1.0
+    waves: Waves
     geom: bool = False
     ring: str = "hold"  # or recompute
     safe: float = -1.0
     held: DataFrame | None = None
     cutoffs: list[float] = field(default_factory=list)
 
+    @property
+    def options(self) -> Options:
+        return self.waves.options
+
+    @property
+    def extent(self) -> float:
+        return max(self.waves.r.stats.extent, self.waves.s.stats.extent)
+
+    def objects(self, reach: float) -> tuple[DataFrame, DataFrame]:
+        """The objects of the leaves found so far that have a partner within reach."""
+        left = self.waves.leaves.where(F.col("mind2") <= square(reach))
+        return in_leaves(self.waves.r, left, "r"), in_leaves(self.waves.s, left, "s")
+
     def widen(self, cutoff: float, bound: float = math.inf) -> DataFrame:
         """Pairs (r_id, s_id, d2) with safe < distance <= cutoff; the safe radius becomes cutoff.
 
         bound drops pairs by distance where a top-k needs none beyond it.
         """
         reach = min(cutoff, bound)
-        if reach > self.reach:
-            self.reach = 1.5 * reach
-            self.pairs = leaf_pairs_within(self.r, self.s, self.reach, self.options)
-        left = self.pairs.where(F.col("mind2") <= square(reach))
+        self.waves.widen(cutoff, bound=bound)
         extra = ("geom",) if self.geom else ()
-        met = candidates(in_leaves(self.r, left, "r"), in_leaves(self.s, left, "s"), cutoff, self.extent, extra=extra)
+        met = candidates(*self.objects(reach), cutoff, self.extent, extra=extra)
         gap = lambda limit: (axis_gap("r", "s", "x") <= limit) & (axis_gap("r", "s", "y") <= limit)
         d2 = mindist2(metric=self.options.metric)
         if self.geom:
@@ -114,6 +121,7 @@ class StagedResult:
     cutoffs: list[float]  # one per stage; more than one means repair
     estimate: float
     trace: Trace
+    waves: Waves | None = None
 
 
 def staged_topk_result(r: DataFrame, s: DataFrame, k: int, est: Estimate = "uniform", options: Options | None = None, correction: str = "max", leaf_cap: int = 256, packing: str = "str", geom: bool = False, ties: str = "strict", ring: str = "hold", indexes: tuple[TileIndex, TileIndex] | None = None) -> StagedResult:
@@ -125,13 +133,15 @@ def staged_topk_result(r: DataFrame, s: DataFrame, k: int, est: Estimate = "unif
     e = estimate = max(0.0, initial_radius(est, stats, k, r, s, o.metric))
     limit = stats.diameter() + 1
     k = min(k, stats.pairs)
-    # Node pairs beyond the estimate are not expanded unless the bound allows and repair asks for them.
-    pairs, bound = descend(ri, si, k, o, trace=trace)
-    bound = min(bound, limit)
-    extent = extent_of(ri.objects, si.objects)
+    # Stage 1: the estimate cuts the axis gaps of node pairs, the bound cuts their distance.
+    waves = Waves(ri, si, o, trace)
+    bound = min(waves.widen(e, k), limit)
+    rings = Rings(waves, geom, ring)
     if min(e, bound) > 0:
-        e = tighten(ri.objects, si.objects, k, min(e, bound), o, geom, extent)
-    rings = Rings(ri, si, o, extent, pairs, bound, geom, ring)
+        e = min(e, bound)
+        tighter = tighten(*rings.objects(e), k, e, o, geom, rings.extent)
+        if tighter < e:  # the k-th distance of real pairs: the estimate was too large
+            e = bound = tighter
     found: DataFrame | None = None
     while True:
         e = min(e, bound)
@@ -141,7 +151,7 @@ def staged_topk_result(r: DataFrame, s: DataFrame, k: int, est: Estimate = "unif
         if r0["n"] >= k or e >= bound:
             break
         e = max(correct_radius(k, r0["n"], math.sqrt(r0["d2"] or 0), stats.density(o.metric), correction), 1.5 * e, 1.0)
-    return StagedResult(ranked(ordered_limit(found, k, ties)), rings.cutoffs, estimate, trace)
+    return StagedResult(ranked(ordered_limit(found, k, ties)), rings.cutoffs, estimate, trace, waves)
 
 
 def staged_topk(r: DataFrame, s: DataFrame, k: int, geom: bool = False, **how) -> DataFrame:

@@ -21,11 +21,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearpairs.functions.geometry import BOX, mindist2, points_dist2, square
-from nearpairs.operators.band import band_join, candidate_count, extent_of, ordered_limit, ranked, sided
-from nearpairs.plans.bounds import kth_bound
+from nearpairs.operators.band import band_join, candidate_count, ordered_limit, ranked, sided
+from nearpairs.plans.bounds import PairStats, kth_bound
 from nearpairs.plans.frontier import BROADCAST_NODES, Options, Trace, descend
 from nearpairs.plans.index import TileIndex, build_index
-from nearpairs.session import cut
 
 #: Object pairs that the first batch compares at least, and candidates that a join may compare.
 BATCH_PAIRS, MOST_CANDIDATES = 4_000_000, 60_000_000
@@ -58,7 +57,7 @@ def leaf_order(o: Options) -> list:
 def in_leaves(index: TileIndex, pairs: DataFrame, tag: str) -> DataFrame:
     """Objects of the index whose leaf occurs among the pairs."""
     leaves = pairs.select(F.col(f"{tag}_strip").alias("strip"), F.col(f"{tag}_tile").alias("tile")).distinct()
-    small = index.levels[0].count() <= BROADCAST_NODES
+    small = index.counts[0] <= BROADCAST_NODES
     return index.objects.join(F.broadcast(leaves) if small else leaves, ["strip", "tile"], "left_semi")
 
 
@@ -92,25 +91,19 @@ def tighten(r: DataFrame, s: DataFrame, k: int, bound: float, o: Options, geom:
 
 def finish(pairs: DataFrame, bound: float, r: TileIndex, s: TileIndex, k: int, o: Options, geom: bool, ties: str) -> tuple[DataFrame, float]:
     """From leaf pairs and a bound to the k nearest object pairs."""
-    batch = max(8, math.ceil(BATCH_PAIRS / max(1, (r.stats.n / max(1, r.levels[0].count())) * (s.stats.n / max(1, s.levels[0].count())))))
+    batch = max(8, math.ceil(BATCH_PAIRS / max(1, (r.stats.n / max(1, r.counts[0])) * (s.stats.n / max(1, s.counts[0])))))
     first = pairs.orderBy(*leaf_order(o)).limit(batch)
     found = kth_bound(leaf_join(first, r, s, o, geom), k)
     bound = min(bound, math.sqrt(found)) if math.isfinite(found) else bound
     if not math.isfinite(bound):  # fewer than k pairs so far: everything may count
-        bound = r.stats and max(1.0, _span(r, s))
+        bound = PairStats(r.stats, s.stats).diameter() + 1
     left = pairs.where(F.col("mind2") <= square(bound))
     ro, so = in_leaves(r, left, "r"), in_leaves(s, left, "s")
-    extent = extent_of(r.objects, s.objects)
+    extent = max(r.stats.extent, s.stats.extent)
     bound = tighten(ro, so, k, bound, o, geom, extent)
     return ranked(ordered_limit(band_join(ro, so, bound, o.metric, extent=extent, geom=geom), k, ties)), bound
 
 
-def _span(r: TileIndex, s: TileIndex) -> float:
-    from nearpairs.plans.bounds import PairStats
-
-    return PairStats(r.stats, s.stats).diameter() + 1
-
-
 def sweep_topk_result(r: DataFrame, s: DataFrame, k: int, options: Options | None = None, leaf_cap: int = 256, packing: str = "str", geom: bool = False, ties: str = "strict", indexes: tuple[TileIndex, TileIndex] | None = None) -> JoinResult:
     o, trace = options or Options(), Trace()
     ri, si = indexes or (build_index(r, leaf_cap, packing=packing), build_index(s, leaf_cap, packing=packing))

@@ -21,6 +21,7 @@ class SideStats:
     ylo: float
     xhi: float
     yhi: float
+    extent: float = 0.0  # the longest side of any box
 
 
 @dataclass(frozen=True)
@@ -60,8 +61,9 @@ class PairStats:
 
 
 def side_stats(df: DataFrame) -> SideStats:
-    r = df.agg(F.count("*").alias("n"), *[(F.min if n.endswith("lo") else F.max)(n).alias(n) for n in BOX]).first()
-    return SideStats(r["n"], *[float(r[n] or 0) for n in BOX])
+    longest = F.max(F.greatest(F.col("xhi") - F.col("xlo"), F.col("yhi") - F.col("ylo"))).alias("extent")
+    r = df.agg(F.count("*").alias("n"), *[(F.min if n.endswith("lo") else F.max)(n).alias(n) for n in BOX], longest).first()
+    return SideStats(r["n"], *[float(r[n] or 0) for n in (*BOX, "extent")])
 
 
 def pair_stats(r: DataFrame, s: DataFrame) -> PairStats:
@@ -135,8 +137,14 @@ def power_radius(fit: PowerFit, k: int, radius_convention: str = "side") -> floa
     raise ValueError(f"no such convention: {radius_convention}")
 
 
+#: Above this k the k-th value comes from histograms: a top-k would hold k rows in each task.
+LARGE_K = 1_000_000
+
+
 def kth_bound(pairs: DataFrame, k: int, column: str = "d2") -> float:
-    """The k-th smallest value, infinite where there are fewer: a top-k in tasks, merged."""
+    """The k-th smallest value, infinite where there are fewer: a top-k in tasks, merged, or a histogram for a large k."""
+    if k > LARGE_K:
+        return kth_by_histogram(pairs, k, column)
     r = pairs.select(column).orderBy(column).limit(k).agg(F.count("*").alias("n"), F.max(column).alias("q")).first()
     return float(r["q"]) if r["n"] >= k else math.inf
 

@@ -25,11 +25,16 @@ PACKINGS = ("str", "zorder", "hilbert", "grid")
 
 @dataclass
 class TileIndex:
-    """objects: id, box, further columns, strip, tile. levels[0] holds the leaves, the last one the root."""
+    """objects: id, box, further columns, strip, tile. levels[0] holds the leaves, the last one the root.
+
+    counts has the rows of each level; sides, by how much strip and tile of a level are
+    divided for its parents.
+    """
 
     objects: DataFrame
     levels: list[DataFrame]
-    side: tuple[int, int]
+    counts: list[int]
+    sides: list[tuple[int, int]]
     stats: SideStats
 
     @property
@@ -43,16 +48,17 @@ class TileIndex:
             level.write.mode("overwrite").parquet(f"{path}/level={k}")
 
     @classmethod
-    def read(cls, spark, path: str, height: int, side: tuple[int, int]) -> TileIndex:
+    def read(cls, spark, path: str, sides: list[tuple[int, int]]) -> TileIndex:
+        """The index written to path; ``sides`` as it was."""
         objects = spark.read.parquet(f"{path}/objects")
-        levels = [spark.read.parquet(f"{path}/level={k}") for k in range(height)]
+        levels = [spark.read.parquet(f"{path}/level={k}") for k in range(len(sides) + 1)]
         top = levels[-1].first()
-        return cls(objects, levels, side, SideStats(top["n"], *[float(top[b]) for b in BOX]))
+        return cls(objects, levels, [level.count() for level in levels], sides, SideStats(top["n"], *[float(top[b]) for b in (*BOX, "extent")]))
 
 
-def _boxes(df: DataFrame, n) -> DataFrame:
+def _boxes(df: DataFrame, n, extent) -> DataFrame:
     bounds = [(F.min if b.endswith("lo") else F.max)(b).alias(b) for b in BOX]
-    return df.groupBy("strip", "tile").agg(*bounds, n.alias("n"), F.count("*").alias("children"))
+    return df.groupBy("strip", "tile").agg(*bounds, n.alias("n"), F.count("*").alias("children"), F.max(extent).alias("extent"))
 
 
 def build_index(view: DataFrame, leaf_cap: int = 256, fanout: int = 64, packing: str = "str") -> TileIndex:
@@ -81,13 +87,17 @@ def build_index(view: DataFrame, leaf_cap: int = 256, fanout: int = 64, packing:
         placed = dealt.withColumns({"strip": F.spark_partition_id(), "tile": F.floor(place / leaf_cap).cast("int")}).drop("_key")
     objects = cut(placed)
     half = max(2, math.isqrt(fanout))
-    side = (half, half) if packing in ("str", "grid") else (1, fanout)
-    levels = [cut(_boxes(objects, F.count("*")))]
-    while (count := levels[-1].count()) > 1:
-        if side[0] == 1 and levels[-1].agg(F.max("tile")).first()[0] == 0:
-            side = (fanout, 1)
-        up = levels[-1].withColumns({"strip": F.floor(F.col("strip") / side[0]).cast("int"), "tile": F.floor(F.col("tile") / side[1]).cast("int")})
-        levels.append(cut(_boxes(up, F.sum("n"))))
-        if levels[-1].count() >= count:  # cannot happen while strips or tiles differ
+    levels = [cut(_boxes(objects, F.count("*"), F.greatest(F.col("xhi") - F.col("xlo"), F.col("yhi") - F.col("ylo"))))]
+    counts, sides = [], []
+    while True:
+        seen = levels[-1].agg(F.count("*").alias("n"), F.max("tile").alias("tile")).first()
+        counts.append(seen["n"])
+        if seen["n"] <= 1:
+            return TileIndex(objects, levels, counts, sides, stats)
+        if len(counts) > 1 and counts[-1] >= counts[-2]:  # cannot happen while strips or tiles differ
             raise RuntimeError("the index does not shrink")
-    return TileIndex(objects, levels, (half, half) if packing in ("str", "grid") else (1, fanout), stats)
+        # Along a curve tiles go up first, then strips.
+        side = (half, half) if packing in ("str", "grid") else (1, fanout) if seen["tile"] else (fanout, 1)
+        sides.append(side)
+        up = levels[-1].withColumns({"strip": F.floor(F.col("strip") / side[0]).cast("int"), "tile": F.floor(F.col("tile") / side[1]).cast("int")})
+        levels.append(cut(_boxes(up, F.sum("n"), F.col("extent"))))

@@ -9,9 +9,11 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nearpairs.sources.numbering import numbered
+
 #: Units to the day, which make the span of dates about as long as that of prices in cents.
 DAY = 4200
 
@@ -64,18 +66,13 @@ def cents(column: str) -> str:
 MINUTE = "timestampdiff(MINUTE, timestamp_ntz'2024-01-01 00:00:00', ts)"
 
 
-def numbered_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem with ``id``: the table has no key, rows are numbered by all their columns.
-
-    For runs at scale, ``hashed_lineitem`` needs no global order.
-    """
-    order = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice", "l_quantity", "l_discount", "l_tax", "l_returnflag", "l_linestatus"]
-    return table(spark, sf_dir, "lineitem").withColumn("id", F.row_number().over(Window.orderBy(*order)).cast("long"))
+#: A total order of lineitem, which has no key; whole rows are distinct.
+ITEM_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice", "l_quantity", "l_discount", "l_tax", "l_returnflag", "l_linestatus"]
 
 
-def hashed_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = table(spark, sf_dir, "lineitem")
-    return df.withColumn("id", F.xxhash64(*df.columns))
+def numbered_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """l_returnflag, l_shipdate, l_extendedprice and ``id``, the row's number by all its columns."""
+    return numbered(table(spark, sf_dir, "lineitem"), ITEM_ORDER, ["l_returnflag", "l_shipdate", "l_extendedprice"])
 
 
 def w1(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
@@ -85,13 +82,14 @@ def w1(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return r, s
 
 
-def _flag(spark: SparkSession, sf_dir: str, flag: str) -> DataFrame:
-    return points(numbered_lineitem(spark, sf_dir).where(F.col("l_returnflag") == flag), "id", days("l_shipdate"), cents("l_extendedprice"))
+def _flags(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    items = numbered_lineitem(spark, sf_dir)
+    return tuple(points(items.where(F.col("l_returnflag") == flag), "id", days("l_shipdate"), cents("l_extendedprice")) for flag in ("R", "A"))
 
 
 def w2(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """Returned and accepted line items: evenly spread."""
-    return _flag(spark, sf_dir, "R"), _flag(spark, sf_dir, "A")
+    return _flags(spark, sf_dir)
 
 
 def w2z(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:

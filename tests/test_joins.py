@@ -177,7 +177,7 @@ def test_index(spark, tmp_path):
     assert index.levels[0].agg(F.max("n"), F.sum("n")).first() == (16, len(R)) or index.levels[0].agg(F.max("n")).first()[0] <= 16
     assert index.levels[-1].count() == 1 and index.levels[-1].first()["n"] == len(R)
     index.write(str(tmp_path))
-    again = TileIndex.read(spark, str(tmp_path), index.height, index.side)
+    again = TileIndex.read(spark, str(tmp_path), index.sides)
     assert again.objects.count() == len(R) and again.stats.n == len(R)
 
 
