@@ -33,7 +33,7 @@ def axis_span(a: str, b: str, axis: str) -> Column:
     return F.greatest(c(a, axis + "hi") - c(b, axis + "lo"), c(b, axis + "hi") - c(a, axis + "lo"))
 
 
-def _measure(dx: Column, dy: Column, metric: str) -> Column:
+def measure(dx: Column, dy: Column, metric: str) -> Column:
     if metric == "l2":
         return dx * dx + dy * dy
     if metric == "l1":
@@ -45,12 +45,12 @@ def _measure(dx: Column, dy: Column, metric: str) -> Column:
 
 def mindist2(a: str = "r", b: str = "s", metric: str = "l2") -> Column:
     """Square of the least distance of two boxes."""
-    return _measure(axis_gap(a, b, "x"), axis_gap(a, b, "y"), metric)
+    return measure(axis_gap(a, b, "x"), axis_gap(a, b, "y"), metric)
 
 
 def maxdist2(a: str = "r", b: str = "s", metric: str = "l2") -> Column:
     """Square of the largest distance of two points of the boxes."""
-    return _measure(axis_span(a, b, "x"), axis_span(a, b, "y"), metric)
+    return measure(axis_span(a, b, "x"), axis_span(a, b, "y"), metric)
 
 
 def box_area(a: str) -> Column:
@@ -66,10 +66,6 @@ def contains(a: str, b: str) -> Column:
     return (c(a, "xlo") <= c(b, "xlo")) & (c(a, "ylo") <= c(b, "ylo")) & (c(a, "xhi") >= c(b, "xhi")) & (c(a, "yhi") >= c(b, "yhi"))
 
 
-def box_union(a: str, b: str) -> Column:
-    return F.struct(*[(F.least if n.endswith("lo") else F.greatest)(c(a, n), c(b, n)).alias(n) for n in BOX])
-
-
 def box_intersection(a: str, b: str) -> Column:
     """Struct of the common box; null where there is none."""
     common = F.struct(*[(F.greatest if n.endswith("lo") else F.least)(c(a, n), c(b, n)).alias(n) for n in BOX])

@@ -14,7 +14,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.functions.geometry import BOX, axis_gap, mindist2, points_dist2, square
+from nearpairs.functions.geometry import BOX, axis_gap, measure, mindist2, points_dist2, square
 
 
 def sided(view: DataFrame, tag: str, extra: tuple[str, ...] = ()) -> DataFrame:
@@ -109,11 +109,14 @@ def candidate_count(r: DataFrame, s: DataFrame, radius: float) -> int:
 
 
 def ordered_limit(pairs: DataFrame, k: int, ties: str = "strict") -> DataFrame:
-    """The k first pairs by (d2, r_id, s_id); with_ties keeps all at the k-th distance as well."""
+    """The k first pairs by (d2, r_id, s_id); with_ties keeps all at the k-th distance as well, any
+    takes whichever pairs at the k-th distance come first, without sorting by identifiers."""
     if ties == "with_ties":
         last = pairs.orderBy("d2").limit(k).agg(F.max("d2")).first()[0]
         return pairs.where(F.col("d2") <= last) if last is not None else pairs.limit(0)
-    if ties not in ("strict", "any"):
+    if ties == "any":
+        return pairs.orderBy("d2").limit(k)
+    if ties != "strict":
         raise ValueError(f"no such ties: {ties}")
     return pairs.orderBy("d2", "r_id", "s_id").limit(k)
 
@@ -161,3 +164,11 @@ def nearest_per_row(r: DataFrame, s: DataFrame, n: int = 1, radius: float | None
     return out
 
 
+
+
+def nearest_in_group(r: DataFrame, s: DataFrame, n: int, group: str, metric: str = "l2") -> DataFrame:
+    """The n nearest of s for each row of r among those of its group: (r_id, s_id, d2), by a lateral join."""
+    outer = {c: F.col(f"_r.{c}").outer() for c in ("id", *BOX, group)}
+    gap = lambda a: F.greatest(F.lit(0), outer[a + "lo"] - F.col(a + "hi"), F.col(a + "lo") - outer[a + "hi"])
+    near = s.where(F.col(group) == outer[group]).select(F.col("id").alias("s_id"), measure(gap("x"), gap("y"), metric).alias("d2"))
+    return r.alias("_r").lateralJoin(near.orderBy("d2", "s_id").limit(n)).select(F.col("_r.id").alias("r_id"), "s_id", "d2")

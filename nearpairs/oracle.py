@@ -75,14 +75,26 @@ def with_sides(name: str) -> str:
     return f"WITH r AS ({r}), s AS ({s})"
 
 
-def near(band: int | None) -> str:
-    """A band on y that DuckDB joins by; it must be above the distance asked for."""
-    return f"s.ylo <= r.yhi + {band} AND s.yhi >= r.ylo - {band}" if band is not None else "true"
-
-
-def topk(name: str, k: int, band: int | None = None, metric: str = "l2", extra: str = "", columns: str = "") -> str:
-    inner = f"SELECT r.id AS r_id, s.id AS s_id, CAST({D2[metric]} AS BIGINT) AS d2 FROM r JOIN s ON {near(band)} {extra} ORDER BY d2, r_id, s_id LIMIT {k}"
-    return f"{with_sides(name)} SELECT row_number() OVER (ORDER BY d2, r_id, s_id) AS rank, r_id, s_id, d2, sqrt(CAST(d2 AS DOUBLE)) AS dist{columns} FROM ({inner})"
+def near(band: int) -> str:
+    """A band on y that DuckDB joins by."""
+    return f"s.ylo <= r.yhi + {band} AND s.yhi >= r.ylo - {band}"
+
+
+def topk(name: str, k: int, guess: int | None = None, metric: str = "l2", extra: str = "", columns: str = "") -> str:
+    """The k closest pairs. The k-th distance in a band of guessed width, whatever the guess, is that
+    of real pairs and so bounds the answer; all pairs in a band of that width are then ranked. With
+    fewer than k pairs in the guessed band, or without a guess, it is the whole product."""
+    d2 = f"CAST({D2[metric]} AS BIGINT) AS d2"
+    pair = f"SELECT r.id AS r_id, s.id AS s_id, {d2}"
+    if guess is None:
+        steps, inner = "", f"{pair} FROM r JOIN s ON true {extra}"
+    else:
+        steps = f""", few AS (SELECT {d2} FROM r JOIN s ON {near(guess)} {extra} ORDER BY d2 LIMIT {k}),
+            reach AS (SELECT CASE WHEN count(*) = {k} THEN CAST(ceil(sqrt(max(d2))) AS BIGINT) + 1 ELSE 1000000000000 END AS w FROM few),
+            grown AS (SELECT r.*, ylo - w AS y0, yhi + w AS y1 FROM r CROSS JOIN reach)"""
+        inner = f"{pair} FROM grown AS r JOIN s ON s.ylo <= r.y1 AND s.yhi >= r.y0 {extra}"
+    inner = f"{inner} ORDER BY d2, r_id, s_id LIMIT {k}"
+    return f"{with_sides(name)}{steps} SELECT row_number() OVER (ORDER BY d2, r_id, s_id) AS rank, r_id, s_id, d2, sqrt(CAST(d2 AS DOUBLE)) AS dist{columns} FROM ({inner})"
 
 
 def within(name: str, radius: int, columns: str = "r.id AS r_id, s.id AS s_id, CAST({d2} AS BIGINT) AS d2") -> str:

@@ -61,7 +61,7 @@ def _boxes(df: DataFrame, n, extent) -> DataFrame:
     return df.groupBy("strip", "tile").agg(*bounds, n.alias("n"), F.count("*").alias("children"), F.max(extent).alias("extent"))
 
 
-def build_index(view: DataFrame, leaf_cap: int = 256, fanout: int = 64, packing: str = "str") -> TileIndex:
+def build_index(view: DataFrame, leaf_cap: int = 256, fanout: int = 256, packing: str = "str") -> TileIndex:
     """Index a view with columns id and the box."""
     if packing not in PACKINGS:
         raise ValueError(f"no such packing: {packing}")

@@ -22,9 +22,10 @@ from nearpairs.sources.views import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
-#: Pairs asked for, and a band that is wider than the k-th distance at the scale of the comparison.
+#: Pairs asked for, and for the SQL a guessed band from which a bound of the k-th distance is taken.
 K = {"w1": 1000, "w2": 1000, "w2z": 1000, "w3": 1000, "w4": 1000, "w5": 1000, "w6": 1000, "w7": 1000, "h1": 200, "h2": 500, "h3": 500}
 BAND = {"w1": 20_000, "w2": 12_000, "w2z": 12_000, "w3": 250, "w4": None, "w5": None, "w6": 250, "h1": None, "h2": None, "h3": None}
+WIDE = {"w1": 60_000, "w2": 40_000, "w2z": 40_000, "w3": 1_500, "w4": None, "w5": None, "w6": 1_500}
 K_RANGE = [10, 100, 1_000, 10_000, 100_000]
 
 
@@ -247,19 +248,90 @@ def page_hosts(spark: SparkSession, d: str) -> DataFrame:
     return _sweep("h1", spark, d).join(host, "r_id").select("rank", "r_id", "s_id", "d2", "host")
 
 
+def distinct_points(spark: SparkSession, d: str) -> DataFrame:
+    """Rows and different points of both sides of w5, counted exactly, and whether sketches agree to 10 %."""
+    parts = []
+    for side, view in zip("rs", views.w5(spark, d), strict=True):
+        counted = view.agg(F.count("*").alias("n"), F.count_distinct("xlo", "ylo").alias("points"), F.approx_count_distinct(F.struct("xlo", "ylo"), 0.02).alias("_about"))
+        parts.append(counted.select(F.lit(side).alias("side"), "n", "points", (F.abs(F.col("_about") - F.col("points")) <= 0.1 * F.col("points")).alias("sketch_agrees")))
+    return parts[0].unionByName(parts[1])
+
+
+def strip_quantiles(spark: SparkSession, d: str) -> DataFrame:
+    """Quartiles of both coordinates of w2's first side, where strips of an index would be cut."""
+    r, _ = views.w2(spark, d)
+    asked = F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75))
+    both = r.agg(F.percentile("xlo", asked).alias("x"), F.percentile("ylo", asked).alias("y"))
+    return both.select(F.posexplode(F.arrays_zip("x", "y")).alias("quartile", "_q")).select((F.col("quartile") + 1).alias("quartile"), F.col("_q.x").alias("x"), F.col("_q.y").alias("y"))
+
+
+def box_cube(spark: SparkSession, d: str) -> DataFrame:
+    """Counts by box, by either coordinate of the box alone, and of all."""
+    r, _ = views.w2(spark, d)
+    cells = r.select(F.floor(F.col("xlo") / 1_000_000).alias("x"), F.floor(F.col("ylo") / 1_000_000).alias("y"))
+    return cells.cube("x", "y").agg(F.count("*").alias("n"))
+
+
+def flag_pivot(spark: SparkSession, d: str) -> DataFrame:
+    """Line items by return flag, a column for each status."""
+    items = table(spark, d, "lineitem")
+    wide = items.groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).count()
+    return wide.select("l_returnflag", F.coalesce("F", F.lit(0)).alias("status_f"), F.coalesce("O", F.lit(0)).alias("status_o"))
+
+
+def flag_unpivot(spark: SparkSession, d: str) -> DataFrame:
+    """The columns of ``flag_pivot`` as rows again."""
+    return flag_pivot(spark, d).unpivot("l_returnflag", ["status_f", "status_o"], "status", "n")
+
+
+def balance_tiles(spark: SparkSession, d: str) -> DataFrame:
+    """Customers of a nation in four tiles of balance: rows and range of each."""
+    r, _ = views.w4(spark, d)
+    tile = F.ntile(4).over(Window.partitionBy("ylo").orderBy("xlo", "id")).cast("long").alias("tile")
+    return r.select("ylo", "xlo", tile).groupBy("ylo", "tile").agg(F.count("*").alias("n"), F.min("xlo").alias("low"), F.max("xlo").alias("high"))
+
+
+def distance_steps(spark: SparkSession, d: str) -> DataFrame:
+    """The 1,000 closest pairs of w3 with what their squared distance has over the pair before and lacks to the next."""
+    order = Window.orderBy("rank")  # k rows
+    gap = F.col("d2") - F.lag("d2").over(order)
+    return _sweep("w3", spark, d).select("rank", "d2", gap.alias("over_last"), (F.lead("d2").over(order) - F.col("d2")).alias("to_next"))
+
+
+def methods_agree(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs that both joins of w3 give, and those that one of them gives alone."""
+    pair = ["r_id", "s_id", "d2"]
+    a, b = _sweep("w3", spark, d).select(*pair), _staged("w3", spark, d).select(*pair)
+    parts = {"common": a.intersect(b), "only_sweep": a.exceptAll(b), "only_staged": b.exceptAll(a)}
+    rows = [p.agg(F.count("*").alias("n")).select(F.lit(name).alias("part"), "n") for name, p in parts.items()]
+    return rows[0].unionByName(rows[1]).unionByName(rows[2])
+
+
+def nearest_of_nation(spark: SparkSession, d: str) -> DataFrame:
+    """The two customers nearest in balance to each supplier in its nation, by a lateral join."""
+    r, s = views.w4(spark, d)
+    return band.nearest_in_group(s, r, 2, "ylo")
+
+
 def top(name: str) -> str:
     return oracle.topk(name, K[name], BAND[name])
 
 
 def _w7_sides() -> str:
     point = f"struct_pack(x := {oracle.days('l_shipdate')}, y := {oracle.cents('l_extendedprice')})"
-    return f"WITH p AS (SELECT l_orderkey AS id, unnest([{point}]) AS g FROM {oracle.LINEITEM} WHERE l_orderkey < 600)"
+    return f"WITH p AS (SELECT l_orderkey AS id, unnest([{point}]) AS g FROM lineitem)"
 
 
-def _w7_exact(k: int) -> str:
-    d2 = "min((a.g.x - b.g.x) * (a.g.x - b.g.x) + (a.g.y - b.g.y) * (a.g.y - b.g.y))"
-    inner = f"SELECT a.id AS r_id, b.id AS s_id, CAST({d2} AS BIGINT) AS d2 FROM p a JOIN p b ON a.id % 2 = 0 AND b.id % 2 = 1 GROUP BY a.id, b.id ORDER BY d2, r_id, s_id LIMIT {k}"
-    return f"{_w7_sides()} SELECT row_number() OVER (ORDER BY d2, r_id, s_id) AS rank, r_id, s_id, d2, sqrt(CAST(d2 AS DOUBLE)) AS dist FROM ({inner})"
+def _w7_exact(k: int, guess: int = 2_000) -> str:
+    """As ``oracle.topk``, on points: an object pair's distance is the least of its points'."""
+    d2 = "min((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))"
+    pair = f"SELECT a.id AS r_id, b.id AS s_id, CAST({d2} AS BIGINT) AS d2"
+    near = lambda left, test: f"{pair} FROM {left} a JOIN odd b ON {test} GROUP BY a.id, b.id ORDER BY d2, r_id, s_id LIMIT {k}"
+    return f"""{_w7_sides()}, q AS (SELECT id, g.x AS x, g.y AS y FROM p), even AS (SELECT * FROM q WHERE id % 2 = 0), odd AS (SELECT * FROM q WHERE id % 2 = 1),
+        few AS ({near("even", f"b.y <= a.y + {guess} AND b.y >= a.y - {guess}")}),
+        reach AS (SELECT CASE WHEN count(*) = {k} THEN CAST(ceil(sqrt(max(d2))) AS BIGINT) + 1 ELSE 1000000000000 END AS w FROM few),
+        grown AS (SELECT even.*, y - w AS y0, y + w AS y1 FROM even CROSS JOIN reach)
+        SELECT row_number() OVER (ORDER BY d2, r_id, s_id) AS rank, r_id, s_id, d2, sqrt(CAST(d2 AS DOUBLE)) AS dist FROM ({near("grown", "b.y <= a.y1 AND b.y >= a.y0")})"""
 
 
 def _w7_mbr(k: int) -> str:
@@ -329,6 +401,20 @@ def _direction_sql(a: str) -> str:
     return f"CASE WHEN abs(r.{a}lo - s.{a}lo) < abs(r.{a}hi - s.{a}hi) THEN 'fwd' ELSE 'bwd' END"
 
 
+_PIVOT = "SELECT l_returnflag, count(*) FILTER (l_linestatus = 'F') AS status_f, count(*) FILTER (l_linestatus = 'O') AS status_o FROM lineitem GROUP BY l_returnflag"
+
+
+def _accuracy_sql(name: str) -> str:
+    """True distances, the even estimate and the power law for every k that the product has."""
+    uniform = _uniform_sql(name).replace("round(sqrt(", "(sqrt(").replace("), 4) AS estimate", ")) AS estimate")
+    power = _power_sql(name).replace("round(regr_slope(ln(product), -level * ln(2)), 6)", "regr_slope(ln(product), -level * ln(2))").replace("round(regr_intercept(ln(product), -level * ln(2)), 6)", "regr_intercept(ln(product), -level * ln(2))")
+    side = "length * pow(k / exp(log_coefficient), 1 / slope)"
+    inner = f"""SELECT k, dist AS true_distance, round(estimate, 3) AS uniform, round({side}, 3) AS power, round({side} / 2 * sqrt(4 / pi()), 3) AS power_disc
+        FROM ({oracle.topk(name, K_RANGE[-1], WIDE[name])}) t JOIN ({uniform}) u ON t.rank = u.k CROSS JOIN ({power})"""
+    ratio = lambda c: f"round({c} / nullif(true_distance, 0), 4) AS {c}_ratio"
+    return f"SELECT *, {ratio('uniform')}, {ratio('power')} FROM ({inner})"
+
+
 def queries() -> dict[str, Query]:
     found: dict[str, Query] = {f"sweep_topk_{w}": partial(_sweep, w) for w in ("w1", "w2", "w3", "w4", "w5", "w6", "w7")}
     found["sweep_topk_w8"] = lambda spark, d: vectors.vector_topk(*views.w8(spark, d), 100)
@@ -382,6 +468,15 @@ def queries() -> dict[str, Query]:
         "pages_host_topk": page_hosts,
         "benchmark_near_docs_len": partial(_sweep, "h2"),
         "conversation_shape_pairs": partial(_sweep, "h3"),
+        "distinct_points_w5": distinct_points,
+        "strip_quantiles_w2": strip_quantiles,
+        "cube_boxcounts_w2": box_cube,
+        "flag_pivot_lineitem": flag_pivot,
+        "flag_unpivot_lineitem": flag_unpivot,
+        "balance_tiles_w4": balance_tiles,
+        "distance_steps_w3": distance_steps,
+        "methods_agree_w3": methods_agree,
+        "lateral_nearest_w4": nearest_of_nation,
     }
     found |= {f"onesided_topk_{w}": partial(_baseline, w, baselines.onesided_topk) for w in ("w1", "w3", "w4")}
     found |= {f"estimate_uniform_{w}": partial(estimate_uniform, w) for w in ("w1", "w2", "w3", "w4", "w5", "w6")}
@@ -447,5 +542,15 @@ def oracle_sql() -> dict[str, str]:
         "pages_host_topk": f"SELECT rank, r_id, s_id, d2, regexp_extract(url, '://([^/?#]*)', 1) AS host FROM ({top('h1')}) JOIN pages ON page_id = r_id",
         "benchmark_near_docs_len": top("h2"),
         "conversation_shape_pairs": top("h3"),
+        "distinct_points_w5": f"{oracle.with_sides('w5')} SELECT 'r' AS side, count(*) AS n, count(DISTINCT (xlo, ylo)) AS points, true AS sketch_agrees FROM r UNION ALL SELECT 's', count(*), count(DISTINCT (xlo, ylo)), true FROM s",
+        "strip_quantiles_w2": f"{oracle.with_sides('w2')} SELECT CAST(q AS INTEGER) AS quartile, x, y FROM (SELECT unnest([1, 2, 3]) AS q, unnest(quantile_cont(xlo, [0.25, 0.5, 0.75])) AS x, unnest(quantile_cont(ylo, [0.25, 0.5, 0.75])) AS y FROM r)",
+        "cube_boxcounts_w2": f"{oracle.with_sides('w2')} SELECT CAST(floor(xlo / 1000000.0) AS BIGINT) AS x, CAST(floor(ylo / 1000000.0) AS BIGINT) AS y, count(*) AS n FROM r GROUP BY CUBE (x, y)",
+        "flag_pivot_lineitem": _PIVOT,
+        "flag_unpivot_lineitem": f"SELECT l_returnflag, unnest(['status_f', 'status_o']) AS status, unnest([status_f, status_o]) AS n FROM ({_PIVOT})",
+        "balance_tiles_w4": f"{oracle.with_sides('w4')} SELECT ylo, tile, count(*) AS n, min(xlo) AS low, max(xlo) AS high FROM (SELECT *, ntile(4) OVER (PARTITION BY ylo ORDER BY xlo, id) AS tile FROM r) GROUP BY ylo, tile",
+        "distance_steps_w3": f"SELECT rank, d2, d2 - lag(d2) OVER (ORDER BY rank) AS over_last, lead(d2) OVER (ORDER BY rank) - d2 AS to_next FROM ({top('w3')})",
+        "methods_agree_w3": f"SELECT 'common' AS part, count(*) AS n FROM ({top('w3')}) UNION ALL SELECT 'only_sweep', 0 UNION ALL SELECT 'only_staged', 0",
+        "lateral_nearest_w4": f"{oracle.with_sides('w4')} SELECT r_id, s_id, d2 FROM (SELECT s.id AS r_id, r.id AS s_id, (r.xlo - s.xlo) * (r.xlo - s.xlo) AS d2, row_number() OVER (PARTITION BY s.id ORDER BY abs(r.xlo - s.xlo), r.id) AS nth FROM r JOIN s USING (ylo)) WHERE nth <= 2",
     }
+    found |= {f"estimator_accuracy_{w}": _accuracy_sql(w) for w in (*plain, "w2z")}
     return found

@@ -6,10 +6,10 @@ from nearpairs.functions.geometry import hilbert_key, maxdist2, mindist2, points
 from nearpairs.operators import band, baselines
 from nearpairs.operators.cursor import staged_cursor
 from nearpairs.operators.staged import staged_topk, staged_topk_result
-from nearpairs.operators.topk import sweep_topk
+from nearpairs.operators.topk import sweep_topk, sweep_topk_result
 from nearpairs.operators.vectors import vector_topk
 from nearpairs.plans.bounds import counted_bound, fit_power_law, kth_bound, kth_by_histogram, pair_stats
-from nearpairs.plans.frontier import Options
+from nearpairs.plans.frontier import Options, Waves
 from nearpairs.plans.index import TileIndex, build_index
 
 R, S = random_points(1, 400), random_points(2, 300)
@@ -79,6 +79,30 @@ def test_baselines(sides):
     assert [x for _, p in zip(range(2), pages) for x in rows_of(p)] == want[:0] + plain_topk(R, S, 80)
 
 
+def expanded(sides, est, k=300):
+    return staged_topk_result(*sides, k, est=est, leaf_cap=16)
+
+
+def test_staged_join_expands_fewer_node_pairs(spark):
+    r, s = random_points(31, 3000, 20_000), random_points(32, 3000, 20_000)
+    sides = frame(spark, r).cache(), frame(spark, s).cache()
+    one = sweep_topk_result(*sides, 300, leaf_cap=16)
+    d = one.rows.agg(F.max("dist")).first()[0]
+    whole = sum(n for *_, n, _ in one.trace.waves)
+    exact = expanded(sides, d)
+    assert rows_of(exact.rows) == rows_of(one.rows)
+    assert len(exact.cutoffs) == 1 and exact.waves.repaired == 0 and exact.waves.looked_at < whole
+    low = expanded(sides, 0.3 * d)
+    assert rows_of(low.rows) == rows_of(one.rows)
+    assert low.waves.repaired > 0 and low.waves.looked_at <= 2 * whole
+    # What the repair finds is what a fresh traversal would find, each pair once.
+    key = ["r_strip", "r_tile", "s_strip", "s_tile"]
+    again = Waves(low.waves.r, low.waves.s, low.waves.options)
+    again.widen(low.cutoffs[-1], bound=low.cutoffs[-1])
+    near = lambda w: sorted(map(tuple, w.leaves.where(F.col("mind2") <= low.cutoffs[-1] ** 2).select(*key).collect()))
+    assert near(low.waves) == near(again) and len(set(near(again))) == len(near(again))
+
+
 def test_anchor_example(spark):
     r, s = frame(spark, [(1, 0, 0)]), frame(spark, [(i, i, 0) for i in range(1, 5)])
     result = staged_topk_result(r, s, 4, est=2.5)
@@ -155,8 +179,10 @@ def test_vectors(spark):
     a, b = g.normal(size=(40, 8)), g.normal(size=(30, 8))
     view = lambda m: spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(m)], "id long, v array<double>")
     want = sorted((round(float(np.linalg.norm(x - y)), 6), i, j) for i, x in enumerate(a) for j, y in enumerate(b))[:15]
-    got = sorted((x.dist, x.r_id, x.s_id) for x in vector_topk(view(a), view(b), 15, block_rows=10).collect())
-    assert got == want
+    for rows in (10, 4096):
+        got = sorted((x.dist, x.r_id, x.s_id) for x in vector_topk(view(a), view(b), 15, chunk_rows=rows).collect())
+        assert got == want
+    assert vector_topk(view(a), view(b).limit(0), 15).count() == 0
 
 
 def test_bounds(spark):
