@@ -31,16 +31,22 @@ def unused(columns: list[str], *names: str) -> list[str]:
     return out
 
 
-#: Rows of an Arrow batch that carries texts. Batches are held whole on both sides of the
-#: exchange with Python, so their size, not the number of texts, decides what a task needs.
-BATCH_ROWS = 1_000
+#: Rows and bytes of an Arrow batch that carries texts. Batches are held whole on both sides of
+#: the exchange with Python, so their size, not the number of texts, decides what a task needs.
+BATCH_ROWS, BATCH_BYTES = 1_000, 8 << 20
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Lower the session's Arrow batch size where it is above BATCH_ROWS."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(spark.conf.get(name, "10000")) <= BATCH_ROWS:
-        spark.conf.set(name, str(BATCH_ROWS))
+    """Lower the session's Arrow batch size where it is above BATCH_ROWS rows or BATCH_BYTES bytes.
+
+    Plans read the setting when they run, after the operator has returned, so it stays lowered.
+    """
+    rows, size = "spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch"
+    if not 0 < int(spark.conf.get(rows, "10000")) <= BATCH_ROWS:
+        spark.conf.set(rows, str(BATCH_ROWS))
+    given = str(spark.conf.get(size, "64m")).lower()
+    if not (given.removesuffix("b").isdigit() and 0 < int(given.removesuffix("b")) <= BATCH_BYTES):
+        spark.conf.set(size, f"{BATCH_BYTES}b")
 
 
 def text_bytes(column: str = "text") -> Column:

@@ -3,7 +3,12 @@
 Each round ties every node's larger neighbours to its least neighbour and then every
 node's smaller neighbours to the least of them, so the edges shrink to stars in a number
 of rounds that grows with the logarithm of the longest chain. Minima are pre-aggregated
-before they move, and each round's edges are written to the shared folder.
+before they move, and each round's edges are written to the shared folder. Rounds go on
+until nothing changes.
+
+A node with many neighbours is a key of many rows. Minima of such nodes are broadcast to
+where their edges are: nodes with more than a ``HOT``-th part of all edges, of which there
+are 2 * HOT at most. The other nodes' edges are joined by shuffle.
 """
 
 from __future__ import annotations
@@ -13,24 +18,35 @@ from pyspark.sql import functions as F
 
 from nearpairs.llm.common import cut
 
+#: A node is hot if it has more than one in HOT of all edges, and LEAST_HOT at least.
+HOT, LEAST_HOT = 1_000, 200
+
 
 def _state(edges: DataFrame) -> tuple:
     r = edges.agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("a", "b")).alias("x")).first()
     return r["n"], r["x"]
 
 
-def connected(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def _with_least(edges: DataFrame, least: DataFrame, total: int) -> DataFrame:
+    """edges (a, b) with m of their a; least has a, m and n, the number of edges of a."""
+    bound = max(LEAST_HOT, 2 * total // HOT)
+    least = cut(least)
+    hot = least.where(F.col("n") > bound).select("a", F.col("m").alias("hot"))
+    marked = edges.join(F.broadcast(hot), "a", "left")
+    cold = marked.where("hot is null").select("a", "b").join(least.where(F.col("n") <= bound).select("a", "m"), "a")
+    return marked.where("hot is not null").select("a", "b", F.col("hot").alias("m")).unionByName(cold)
+
+
+def connected(edges: DataFrame) -> DataFrame:
     """Rows (node, root) for every node of an edge; edges has columns a and b. The root is the least node."""
     now = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     state = _state(now)
-    for _ in range(most_rounds):
-        if state[0] == 0:
-            break
+    while state[0]:
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-        wide = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        low = wide.groupBy("a").agg(F.min("b").alias("m"))
-        narrow = wide.join(low, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e"))
+        least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"), F.count("*").alias("n"))
+        wide = cut(_with_least(both, least, state[0]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct())
+        low = wide.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
+        narrow = _with_least(wide, low, state[0]).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e"))
         now = cut(narrow.select("e.a", "e.b").where("a <> b").distinct())
         state, before = _state(now), state
         if state == before:

@@ -14,7 +14,8 @@ of one key on a side than a partition holds.
 
 Cases: a null text counts as empty; of rows that tie on the identifier one stays, the
 others are dropped; a null identifier loses against any other; an empty table gives no
-rows; further columns of the input are dropped here and kept by ``drop_copies``.
+rows; further columns of the input are dropped here and kept by ``drop_copies``, whatever
+their names.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut, text_bytes
+from nearpairs.llm.common import cut, text_bytes, unused
 
 #: What makes two texts equal: SHA-256, byte length and a second hash.
 TEXT_KEY = ["digest", "n_bytes", "check"]
@@ -80,8 +81,11 @@ def find_copies(docs: DataFrame, keep: str = "max", key: str = "doc_id", text: s
 
 def drop_copies(docs: DataFrame, keep: str = "max", key: str = "doc_id", text: str = "text") -> DataFrame:
     """The documents that stay, all columns as they were; rows that repeat key and text are kept once."""
+    ident, sha = unused(docs.columns, "_id", "_sha")
     found = find_copies(docs, keep, key, text)
-    ident = F.coalesce(F.col(key).cast("string"), F.lit(""))
-    stay = found.where("kept").select(ident.alias("_id"), F.col("text_sha256").alias("_sha"))
-    named = docs.withColumns({"_id": ident, "_sha": F.sha2(text_bytes(text), 256)})
-    return named.join(stay, ["_id", "_sha"], "left_semi").dropDuplicates(["_id", "_sha"]).drop("_id", "_sha")
+    none = F.lit(None).cast("struct<id:string>")  # a missing identifier is not an empty one
+    own = lambda c: F.when(F.col(c).isNotNull(), F.struct(F.col(c).cast("string").alias("id"))).otherwise(none)
+    stay = found.where("kept").select(own(key).alias("_k"), F.col("text_sha256").alias("_s"))
+    named = docs.withColumns({ident: own(key), sha: F.sha2(text_bytes(text), 256)})
+    there = named[ident].eqNullSafe(stay["_k"]) & (named[sha] == stay["_s"])
+    return named.join(stay, there, "left_semi").dropDuplicates([ident, sha]).drop(ident, sha)
