@@ -7,9 +7,10 @@ bands that overlap by half, so one band sees all the shared q-grams of an occurr
 item against the region, banded around its diagonals, gives the least number of edits
 and where the occurrence ends.
 
-The edit budget of an item is ``share`` of its length, but never so large that the lemma
-asks for no shared q-gram at all; an item shorter than q is looked for as it is.
-Comparison ignores case and takes any blank for a space.
+The edit budget k of an item is ``share`` of its length, rounded down. Its q is the largest
+up to the given one for which the lemma still asks for a shared q-gram, m / (k + 1), so a
+short item is found by shorter q-grams and none by chance only. Comparison ignores case
+and takes any blank for a space.
 
 Items form the stated query set. They are processed in blocks of at most
 ``block_chars`` characters, so what is broadcast has a fixed bound; documents are read
@@ -18,7 +19,8 @@ q-grams that occur in the block are looked at further.
 
 Cases: null or empty texts and items match nothing; very long texts are scanned whole;
 equal items are reported each; repeated rows are judged each; empty tables give no rows;
-further columns are dropped by ``find_leaks`` and kept by ``drop_leaks``.
+further columns are dropped by ``find_leaks`` and kept by ``drop_leaks``, whatever their
+names.
 """
 
 from __future__ import annotations
@@ -26,6 +28,7 @@ from __future__ import annotations
 import sys
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -66,45 +69,27 @@ def grams(points: np.ndarray, q: int) -> np.ndarray:
 
 
 @dataclass
-class Block:
-    """Some items and an index of their q-grams."""
+class GramIndex:
+    """The q-grams of those items of a block that share a q."""
 
-    ids: list[int]
-    items: list[np.ndarray]
     q: int
-    budget: list[int]
-    need: list[int]
     gram: np.ndarray  # sorted
     owner: np.ndarray
     place: np.ndarray
     bits: np.ndarray  # which hash values of q-grams occur
-    masks: list[dict[int, int]]  # of each item: where each character stands, as bits
 
     BITS = 20
 
     @classmethod
-    def build(cls, ids: list[int], texts: list[str], q: int, share: float) -> Block:
-        items = [folded(t) for t in texts]
-        budget, need, gram, owner, place = [], [], [], [], []
-        for k, item in enumerate(items):
-            m = len(item)
-            edits = max(0, min(int(share * m), m // q - 1))
-            budget.append(edits)
-            need.append(max(1, m + 1 - (edits + 1) * q))
-            g = grams(item, q) if m >= q else np.zeros(0, np.uint64)
-            gram.append(g)
-            owner.append(np.full(len(g), k, np.int32))
-            place.append(np.arange(len(g), dtype=np.int32))
-        all_grams = np.concatenate([np.zeros(0, np.uint64), *gram])
-        order = np.argsort(all_grams, kind="stable")
+    def build(cls, q: int, numbers: list[int], items: list[np.ndarray]) -> GramIndex:
+        found = [grams(items[k], q) for k in numbers]
+        every = np.concatenate([np.zeros(0, np.uint64), *found])
+        order = np.argsort(every, kind="stable")
+        owner = np.repeat(np.array(numbers, np.int32), [len(g) for g in found])
+        place = np.concatenate([np.zeros(0, np.int32), *[np.arange(len(g), dtype=np.int32) for g in found]])
         bits = np.zeros(1 << cls.BITS, bool)
-        bits[cls.slot(all_grams)] = True
-        masks: list[dict[int, int]] = [{} for _ in items]
-        for k, it in enumerate(items):
-            for place_of, c in enumerate(it.tolist()):
-                masks[k][c] = masks[k].get(c, 0) | 1 << place_of
-        cat = lambda x: np.concatenate([np.zeros(0, np.int32), *x])[order]
-        return cls(ids, items, q, budget, need, all_grams[order], cat(owner), cat(place), bits, masks)
+        bits[cls.slot(every)] = True
+        return cls(q, every[order], owner[order], place[order], bits)
 
     @classmethod
     def slot(cls, gram: np.ndarray) -> np.ndarray:
@@ -122,6 +107,36 @@ class Block:
         return self.owner[row], np.repeat(at, n) - self.place[row]
 
 
+@dataclass
+class Block:
+    """Some items and indexes of their q-grams, one for each q."""
+
+    ids: list[int]
+    items: list[np.ndarray]
+    budget: list[int]
+    need: list[int]
+    indexes: list[GramIndex]
+    masks: list[dict[int, int]]  # of each item: where each character stands, as bits
+
+    @classmethod
+    def build(cls, ids: list[int], texts: list[str], q: int, share: float) -> Block:
+        items = [folded(t) for t in texts]
+        size = [len(item) for item in items]
+        budget = [int(Fraction(share).limit_denominator(1_000_000) * m) for m in size]
+        own = [min(q, m // (k + 1)) for m, k in zip(size, budget, strict=True)]
+        need = [m + 1 - (k + 1) * g for m, k, g in zip(size, budget, own, strict=True)]
+        indexes = [GramIndex.build(g, [i for i, x in enumerate(own) if x == g], items) for g in sorted(set(own)) if g]
+        masks: list[dict[int, int]] = [{} for _ in items]
+        for k, it in enumerate(items):
+            for place_of, c in enumerate(it.tolist()):
+                masks[k][c] = masks[k].get(c, 0) | 1 << place_of
+        return cls(ids, items, budget, need, indexes, masks)
+
+    def hits(self, points: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        found = [i.hits(points) for i in self.indexes if len(points) >= i.q]
+        return tuple(np.concatenate([np.zeros(0, np.int64), *[x[k] for x in found]]) for k in (0, 1))
+
+
 def regions(item: np.ndarray, diagonal: np.ndarray, budget: np.ndarray, need: np.ndarray) -> Iterator[tuple[int, int, int]]:
     """(item, least diagonal, largest diagonal) of each band with enough shared q-grams.
 
@@ -183,6 +198,28 @@ def align(item: np.ndarray, text: np.ndarray, low: int, high: int, pad: int) ->
     return int(line[end]), int(origin[end]), end
 
 
+def exact_rows(block: Block, points: np.ndarray, first: np.ndarray, size: np.ndarray, item: np.ndarray, diagonal: np.ndarray) -> list[tuple[int, int, int, int, int]]:
+    """Rows of ``scan`` of items without an edit budget: places where all q-grams of one lie in a
+    row are compared as a whole; of occurrences that overlap the first stays."""
+    rows = []
+    key, count = np.unique((item.astype(np.int64) << 40) + diagonal + (1 << 39), return_counts=True)
+    owner, place = key >> 40, (key & ((1 << 40) - 1)) - (1 << 39)
+    # A q-gram that an item repeats counts at each place, so the count is a lower bound only.
+    able = (count >= np.array(block.need, np.int64)[owner]) & (place >= 0)
+    owner, place = owner[able], place[able]
+    for i in np.unique(owner).tolist():
+        own = block.items[i]
+        at = place[(owner == i) & (place + len(own) <= len(points))]
+        at = at[(points[at[:, None] + np.arange(len(own))] == own).all(1)]
+        doc = np.searchsorted(first, at, side="right") - 1
+        end = -1
+        for d, a in zip(doc.tolist(), at.tolist(), strict=True):
+            if a >= end and a + len(own) <= first[d] + size[d]:
+                end = a + len(own)
+                rows.append((d, i, a - int(first[d]), end - int(first[d]), 0))
+    return rows
+
+
 def scan(block: Block, texts: list[str]) -> list[tuple[int, int, int, int, int]]:
     """(text number, item number, start, end, edits) of the occurrences of the block's items."""
     points = folded("\0".join(texts))
@@ -191,7 +228,9 @@ def scan(block: Block, texts: list[str]) -> list[tuple[int, int, int, int, int]]
     item, diagonal = block.hits(points)
     budget, need = np.array(block.budget, np.int64), np.array(block.need, np.int64)
     found: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
-    for i, low, high in regions(item, diagonal.astype(np.int64), budget, need):
+    diagonal, exact = diagonal.astype(np.int64), budget[item] == 0
+    rows = exact_rows(block, points, first, size, item[exact], diagonal[exact]) if exact.any() else []
+    for i, low, high in regions(item[~exact], diagonal[~exact], budget, need):
         own, k = block.items[i], block.budget[i]
         m = len(own)
         begin, end = low - k, high + m + k
@@ -207,13 +246,6 @@ def scan(block: Block, texts: list[str]) -> list[tuple[int, int, int, int, int]]
                     base = start - int(first[d])
                     found.setdefault((d, i), []).append((base + s, base + t, edits))
             d += 1
-    for i, own in enumerate(block.items):
-        if 0 < len(own) < block.q:
-            short = "".join(map(chr, own))
-            for d, t in enumerate(texts):
-                if (at := "".join(map(chr, folded(t))).find(short)) >= 0:
-                    found[d, i] = [(at, at + len(own), 0)]
-    rows = []
     for (d, i), spots in found.items():
         kept: list[tuple[int, int]] = []
         for start, end, edits in sorted(spots, key=lambda s: (s[2], s[0], s[1])):

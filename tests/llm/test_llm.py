@@ -313,7 +313,7 @@ def edits(p, t):
 def test_leaks_equal_plain_alignment():
     g = random.Random(3)
     for _ in range(150):
-        item = "".join(g.choices("abcde fgh", k=g.randint(10, 80)))
+        item = "".join(g.choices("abcde fgh", k=g.randint(8, 80)))
         near = list(item)
         for _ in range(g.randint(0, int(0.13 * len(item)) + 1)):
             near[g.randrange(len(near))] = g.choice("xyz")
@@ -322,10 +322,24 @@ def test_leaks_equal_plain_alignment():
         block = decontaminate.Block.build([7], [item], 8, 0.1)
         found = [x for x in decontaminate.scan(block, ["", text, "zz"]) if x[0] == 1]
         best = edits(item, text)
-        assert bool(found) == (best <= block.budget[0])
+        assert block.budget[0] == len(item) // 10 and bool(found) == (best <= block.budget[0])
         assert not found or min(x[-1] for x in found) == best
 
 
+def test_leaks_of_short_items():
+    g = random.Random(13)
+    for m in [*range(1, 36)] * 6:
+        item = "".join(g.choices("abcdefgh", k=m))
+        near = list(item)
+        for _ in range(g.randint(0, m // 10 + 1)):
+            near[g.randrange(len(near))] = g.choice("xyz")
+        text = "".join(g.choices("abcdefgh", k=g.randint(0, 40))) + "".join(near) + "".join(g.choices("abcdefgh", k=g.randint(0, 40)))
+        block = decontaminate.Block.build([7, 8], [item, "q" * 50], 8, 0.1)
+        found = [x for x in decontaminate.scan(block, ["no", text, "zz"]) if x[0] == 1]
+        assert bool(found) == (edits(item, text) <= m // 10), (item, text)
+        assert all(item == text[s:t] for *_, s, t, e in found if e == 0)
+
+
 def test_leaks(spark, odd, none):
     items = spark.createDataFrame([(0, LONG[10:200]), (1, "of"), (2, None), (3, "")], "item_id long, text string")
     assert {r.doc_id for r in decontaminate.find_leaks(odd, items).collect()} == {4, 6}
