@@ -3,7 +3,8 @@
 A byte-pair tokenizer first splits a text into words that never merge with each other,
 and it splits before every single space. Texts repeat what stands between spaces, so
 each distinct chunk is encoded once and its ids are kept in a table of arrays, which is
-searched for all chunks of many texts at a time by a 64-bit hash of each. Chunks that
+searched for all chunks of many texts at a time by a 64-bit hash of each. The table holds
+the chunks' bytes as well, and every chunk found is compared with them. Chunks that
 are not there go through the tokenizers library, many in one text, whose ids are taken
 apart again. A text is cut only where the tokenizer is certain to cut as well; a text
 with any character outside a small set, with blanks in a row or a space after a line
@@ -32,7 +33,7 @@ TABLE_BITS = 21
 
 
 class ChunkTable:
-    """Ids by hash: an open hash table of arrays, emptied when it is full."""
+    """Ids by hash of a chunk, and the chunk: an open hash table of arrays, emptied when it is full."""
 
     def __init__(self, bits: int = TABLE_BITS):
         self.clear(bits)
@@ -42,6 +43,8 @@ class ChunkTable:
         self.key, self.entry = np.zeros(1 << bits, np.uint64), np.full(1 << bits, -1, np.int32)
         self.start, self.count = np.zeros(1 << bits - 1, np.int64), np.zeros(1 << bits - 1, np.int32)
         self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
+        self.size, self.place = np.zeros(1 << bits - 1, np.int32), np.zeros(1 << bits - 1, np.int64)
+        self.bytes, self.filled = np.zeros(1 << 16, np.uint8), 0
 
     def find(self, hashes: np.ndarray) -> np.ndarray:
         """The entry of each hash, or -1."""
@@ -54,11 +57,25 @@ class ChunkTable:
             other = other[(found[other] >= 0) & (self.key[at] != hashes[other])]
         return found
 
+    def differ(self, entries: np.ndarray, data: np.ndarray, edge: np.ndarray) -> np.ndarray:
+        """Numbers of the chunks, which lie between the edges in data, that are not their entry's chunk."""
+        size = np.diff(edge)
+        other = self.size[entries] != size
+        if not other.any():
+            # Bytes of a chunk lie at its place plus how far they are from its edge.
+            shift = self.place[entries] - edge[:-1]
+            same = self.bytes[np.repeat(shift, size) + np.arange(edge[0], edge[-1])] == data
+            if same.all():
+                return np.zeros(0, np.int64)
+            other = ~np.logical_and.reduceat(same, edge[:-1] - edge[0])
+            return np.flatnonzero(other)
+        return np.flatnonzero([n != m or self.bytes[p : p + n].tobytes() != data[a : a + n].tobytes() for n, m, p, a in zip(size.tolist(), self.size[entries].tolist(), self.place[entries].tolist(), (edge[:-1] - edge[0]).tolist(), strict=True)])
+
     def fits(self, more: int) -> bool:
         return self.n + more <= len(self.start)
 
-    def add(self, hashes: np.ndarray, ids: np.ndarray, count: np.ndarray) -> None:
-        """Add distinct hashes that are not there, with the ids of all in turn and the number of each."""
+    def add(self, hashes: np.ndarray, ids: np.ndarray, count: np.ndarray, chunks: list[str]) -> None:
+        """Add distinct hashes that are not there, with the ids of all in turn, the number of each and the chunks."""
         number = np.arange(self.n, self.n + len(hashes), dtype=np.int32)
         slot = (hashes >> np.uint64(64 - self.bits)).astype(np.int64)
         left = np.arange(len(hashes))
@@ -75,6 +92,12 @@ class ChunkTable:
             self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool) // 2, len(ids)), np.uint32)])
         self.pool[self.used : self.used + len(ids)] = ids
         self.count[number], self.start[number] = count, self.used + np.cumsum(count) - count
+        raw, size = np.frombuffer("".join(chunks).encode("latin-1"), np.uint8), np.array([len(c) for c in chunks], np.int64)
+        if self.filled + len(raw) > len(self.bytes):
+            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes) // 2, len(raw)), np.uint8)])
+        self.bytes[self.filled : self.filled + len(raw)] = raw
+        self.size[number], self.place[number] = size, self.filled + np.cumsum(size) - size
+        self.filled += len(raw)
         self.n, self.used = self.n + len(hashes), self.used + len(ids)
 
     def ids(self, entries: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -136,9 +159,11 @@ class Encoder:
     def _learn(self, hashes: np.ndarray, chunks: list[str]) -> None:
         """Put chunks in the table. One that starts no word, or ends in a line break, is not joined with others."""
         joins = np.array([c[0] == " " and c[-1] != "\n" for c in chunks], bool)
-        self.chunks.add(hashes[joins], *self._joined([c for c, j in zip(chunks, joins.tolist(), strict=True) if j]))
-        odd = self._whole([c for c, j in zip(chunks, joins.tolist(), strict=True) if not j])
-        self.chunks.add(hashes[~joins], np.frombuffer(b"".join(odd), "<u4"), np.array([len(o) // 4 for o in odd], np.int64))
+        plain = [c for c, j in zip(chunks, joins.tolist(), strict=True) if j]
+        self.chunks.add(hashes[joins], *self._joined(plain), plain)
+        others = [c for c, j in zip(chunks, joins.tolist(), strict=True) if not j]
+        odd = self._whole(others)
+        self.chunks.add(hashes[~joins], np.frombuffer(b"".join(odd), "<u4"), np.array([len(o) // 4 for o in odd], np.int64), others)
 
     def _by_chunks(self, texts: list[str]) -> list[bytes]:
         """Ids of texts of PLAIN characters, each of which is one byte of Latin-1."""
@@ -163,6 +188,8 @@ class Encoder:
             pick = lacking[first]
             self._learn(fresh, [joined[a:b] for a, b in zip(edge[pick].tolist(), edge[pick + 1].tolist(), strict=True)])
             found[lacking] = table.find(hashes[lacking])
+        if len(table.differ(found, data, edge)):
+            return self._whole(texts)  # two chunks have one hash
         ids, before = table.ids(found)
         raw, cuts = ids.astype("<u4", copy=False).tobytes(), 4 * before
         chunk = np.cumsum(head) - 1  # the chunk that begins at a place where one begins

@@ -9,8 +9,8 @@ ascending order of their identifier:
     offset of the index (uint64) | number of documents (uint64) | magic (8)
 
 so a reader finds one short document by two seeks and decompresses no other. The
-dictionary is trained on serialized id arrays of at most ``sample_docs`` documents, a
-documented bound; every document is written. Shards are dealt by ranges of the
+dictionary is trained on the whole serialized id arrays of about ``sample_docs`` documents
+of at most ``sample_chars`` characters each, a documented bound; every document is written. Shards are dealt by ranges of the
 identifier, so they are in order among themselves as well. A shard is written under
 another name and then renamed, and its content depends on its rows only, so a lost
 executor's shard is written again to the same effect.
@@ -38,7 +38,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut, shared_dir, small_batches
+from nearpairs.llm.common import cut, remove_folder, shared_dir, small_batches
 from nearpairs.llm.encoding import encoded, encoder
 
 MAGIC = b"NPTOKEN1"
@@ -143,21 +143,22 @@ class Shard:
         return self.ids(k) if k < len(self.docs) and self.docs[k] == doc else None
 
 
-def write_store(docs: DataFrame, uri: str, path: str, end_id: int, key: str = "doc_id", text: str = "text", sample_docs: int = 2_000, dictionary_bytes: int = 65_536, shard_bytes: int = 8 << 20) -> DataFrame:
+def write_store(docs: DataFrame, uri: str, path: str, end_id: int, key: str = "doc_id", text: str = "text", sample_docs: int = 2_000, sample_chars: int = 200_000, dictionary_bytes: int = 65_536, shard_bytes: int = 8 << 20) -> DataFrame:
     """Write all documents; returns the manifest (file, n_docs, n_tokens, n_bytes), file names in order."""
     spark = docs.sparkSession
     small_batches(spark)
     narrow = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     width = 2 if encoder(path).size <= 1 << 16 and end_id < 1 << 16 else 4
-    share = min(1.0, 1.2 * sample_docs / max(1, docs.count()))
+    usable = narrow.where(F.length("text") <= sample_chars)
+    share = min(1.0, sample_docs / max(1, usable.count()))
     kind = f"<u{width}"
 
     def serialized(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = [np.frombuffer(i, "<u4").astype(kind).tobytes()[:65_536] for i in encoded(batch.column(0).to_pylist(), path)]
+            rows = [np.frombuffer(i, "<u4").astype(kind).tobytes() for i in encoded(batch.column(0).to_pylist(), path)]
             yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], names=["ids"])
 
-    sampled = narrow.select("text").sample(share, seed=7).limit(sample_docs).mapInArrow(serialized, "ids binary")
+    sampled = usable.select("text").sample(share, seed=7).mapInArrow(serialized, "ids binary")
     dictionary = train_dictionary([r["ids"] for r in sampled.collect()], dictionary_bytes)
     write_file(uri, DICTIONARY, dictionary)
     shared = spark.sparkContext.broadcast(dictionary)
@@ -209,13 +210,24 @@ def read_store(spark: SparkSession, uri: str, manifest: DataFrame) -> DataFrame:
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.tokens").load(uri)
     name = F.element_at(F.split("path", "/"), -1)
     rows = files.select(name.alias("file"), "content").mapInArrow(read, ROWS)
-    before = Window.orderBy("file").rowsBetween(Window.unboundedPreceding, -1)  # a row per shard
-    firsts = manifest.select("file", F.coalesce(F.sum("n_tokens").over(before), F.lit(0)).alias("_first"))
+    # File names hold the number of the writing task, then that of the file: ids before a file are
+    # those of the tasks before and those of the same task's files before it.
+    named = manifest.withColumn("_task", F.substring("file", 1, 11))
+    before = Window.partitionBy("_task").orderBy("file").rowsBetween(Window.unboundedPreceding, -1)
+    total, starts = 0, []
+    for r in sorted(named.groupBy("_task").agg(F.sum("n_tokens").alias("n")).collect()):  # a row per task
+        starts.append((r["_task"], total))
+        total += r["n"]
+    tasks = F.broadcast(spark.createDataFrame(starts, "_task string, _task_first long"))
+    inside = F.coalesce(F.sum("n_tokens").over(before), F.lit(0))
+    firsts = named.withColumn("_inside", inside).join(tasks, "_task").select("file", (F.col("_task_first") + F.col("_inside")).alias("_first"))
     return rows.join(firsts, "file").select("doc_id", (F.col("start") + F.col("_first")).alias("start"), "n_tokens", "ids_crc32")
 
 
 def store_and_read(docs: DataFrame, path: str, end_id: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Write documents to a new store in the shared folder and read it back."""
+    """Write documents to a new store in the shared folder, read it back and delete it."""
     spark = docs.sparkSession
     uri = f"{shared_dir(spark)}/tokens-{uuid.uuid4().hex}"
-    return read_store(spark, uri, write_store(docs, uri, path, end_id, key, text))
+    found = cut(read_store(spark, uri, write_store(docs, uri, path, end_id, key, text)))
+    remove_folder(spark, uri)
+    return found
