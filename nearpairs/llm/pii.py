@@ -9,8 +9,11 @@ neighbouring tokens; and a matrix for skip edges, which link each token to its n
 occurrence in the document, however far, equal up to case and surrounding punctuation,
 or with the same digits. So a number that is recognised once is recognised where its
 other parts are missing. Weights maximise the pseudo-likelihood of the base labels of
-all documents; what is gathered for that are counts of (features, neighbours' labels),
-whose number is bounded by the features' ranges. Inference is loopy message passing over
+all documents. As a base label follows from a token's shape, shapes alone would explain
+them and the other weights would stay undertrained; so every token also counts once with
+its shape hidden, where only its neighbours and partners can tell. What is gathered are
+counts of (features, neighbours' labels), whose number is bounded by the features' ranges.
+Inference is loopy message passing over
 all documents of a batch at once, base tokens being held at their label.
 
 A span is added where the probability of a kind is at least ``least``, the token has a
@@ -146,8 +149,9 @@ def graph(texts: list[str], base: list[list[tuple[int, int, int]]]) -> Graph:
 
 @dataclass
 class Field:
-    """Weights: of features (rows) for labels, of neighbours, and of skip partners."""
+    """Weights: of labels, of features (rows) for labels, of neighbours, and of skip partners."""
 
+    bias: np.ndarray
     node: np.ndarray
     chain: np.ndarray
     skip: np.ndarray
@@ -172,42 +176,43 @@ def observed(g: Graph) -> Counter:
     return Counter((*g.shape[i], g.label[i], left[i], right[i], *partners[i]) for i in range(n))
 
 
-def fit(rows: np.ndarray, weight: np.ndarray, rounds: int = 400, decay: float = 1e-3, agreement: float = 4.0) -> Field:
-    """Maximise the pseudo-likelihood of rows as counted by ``observed`` by gradient ascent.
-
-    Weights have a Gaussian prior; it is centred at 0 but for skip partners of the same
-    kind, where it is centred at ``agreement``, as repeated tokens are rare in most texts.
-    """
+def fit(rows: np.ndarray, weight: np.ndarray, rounds: int = 400, decay: float = 1e-3) -> Field:
+    """Maximise the pseudo-likelihood of rows as counted by ``observed``, each with its shape and
+    with the shape hidden, by gradient ascent. All weights have a Gaussian prior around 0."""
     k, width = len(LABELS), len(RANGES)
-    prior = np.diag([0.0, *[agreement] * len(KINDS)])
-    f = Field(np.zeros((sum(RANGES), k)), np.zeros((k, k)), prior.copy())
+    f = Field(np.zeros(k), np.zeros((sum(RANGES), k)), np.zeros((k, k)), np.zeros((k, k)))
     if not len(rows):
         return f
     columns, label = _columns(rows[:, :width]), rows[:, width]
     left, right, partner = rows[:, width + 1], rows[:, width + 2], rows[:, width + 3 :].astype(float)
     w = np.sqrt(weight)  # frequent shapes shall not drown the others
-    w = w / w.sum()
+    w = w / w.sum() / 2
     known_left, known_right = left >= 0, right >= 0
     target = np.eye(k)[label]
+
+    def lacking(z: np.ndarray) -> np.ndarray:
+        p = np.exp(z - z.max(1, keepdims=True))
+        return (target - p / p.sum(1, keepdims=True)) * w[:, None]
+
     speed = 4.0
     for _ in range(rounds):
-        z = f.node[columns].sum(1) + partner @ f.skip
+        z = f.bias + partner @ f.skip
         z[known_left] += f.chain[left[known_left]]
         z[known_right] += f.chain.T[right[known_right]]
-        p = np.exp(z - z.max(1, keepdims=True))
-        p /= p.sum(1, keepdims=True)
-        gap = (target - p) * w[:, None]
+        shown = lacking(z + f.node[columns].sum(1))
+        gap = shown + lacking(z)
         node = np.zeros_like(f.node)
         for c in range(width):
-            np.add.at(node, columns[:, c], gap)
+            np.add.at(node, columns[:, c], shown)
         chain = np.zeros_like(f.chain)
         np.add.at(chain, left[known_left], gap[known_left])
         other = np.zeros_like(f.chain)
         np.add.at(other, right[known_right], gap[known_right])
         skip = partner.T @ gap
+        f.bias += speed * (gap.sum(0) - decay * f.bias)
         f.node += speed * (node - decay * f.node)
         f.chain += speed * (chain + other.T - decay * f.chain)
-        f.skip += speed * ((skip + skip.T) / 2 - decay * (f.skip - prior))
+        f.skip += speed * ((skip + skip.T) / 2 - decay * f.skip)
     return f
 
 
@@ -216,7 +221,7 @@ def marginals(g: Graph, f: Field, rounds: int = 30, held: float = 30.0) -> np.nd
     n, k = len(g.doc), len(LABELS)
     if not n:
         return np.zeros((0, k))
-    own = f.node[_columns(np.array(g.shape))].sum(1)
+    own = f.bias + f.node[_columns(np.array(g.shape))].sum(1)
     label = np.array(g.label)
     own[label > 0, label[label > 0]] += held
     pairs = np.array([*g.chain, *g.skip], np.int64).reshape(-1, 2)
