@@ -13,10 +13,12 @@ are 2 * HOT at most. The other nodes' edges are joined by shuffle.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut
+from nearpairs.llm.common import cut, remove_folder, shared_dir
 
 #: A node is hot if it has more than one in HOT of all edges, and LEAST_HOT at least.
 HOT, LEAST_HOT = 1_000, 200
@@ -27,6 +29,29 @@ def _state(edges: DataFrame) -> tuple:
     return r["n"], r["x"]
 
 
+class _Rounds:
+    """Edges written to the shared folder, of which the last few tables are kept.
+
+    A checkpoint would keep the optimizer's estimate of its size, and each join multiplies
+    the estimates of its sides, so over many rounds the numbers would grow without end. What is
+    read from files has the size of the files.
+    """
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.folder, self.names = spark, f"{shared_dir(spark)}/components-{uuid.uuid4().hex}", []
+
+    def keep(self, edges: DataFrame) -> DataFrame:
+        path = f"{self.folder}/{len(self.names)}"
+        edges.select("a", "b").write.parquet(path)
+        self.names.append(path)
+        if len(self.names) > 3:
+            remove_folder(self.spark, self.names[-4])
+        return self.spark.read.schema("a long, b long").parquet(path)
+
+    def end(self) -> None:
+        remove_folder(self.spark, self.folder)
+
+
 def _with_least(edges: DataFrame, least: DataFrame, total: int) -> DataFrame:
     """edges (a, b) with m of their a; least has a, m and n, the number of edges of a."""
     bound = max(LEAST_HOT, 2 * total // HOT)
@@ -39,17 +64,20 @@ def _with_least(edges: DataFrame, least: DataFrame, total: int) -> DataFrame:
 
 def connected(edges: DataFrame) -> DataFrame:
     """Rows (node, root) for every node of an edge; edges has columns a and b. The root is the least node."""
-    now = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    rounds = _Rounds(edges.sparkSession)
+    now = rounds.keep(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     state = _state(now)
     while state[0]:
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"), F.count("*").alias("n"))
-        wide = cut(_with_least(both, least, state[0]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct())
+        wide = rounds.keep(_with_least(both, least, state[0]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct())
         low = wide.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
         narrow = _with_least(wide, low, state[0]).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e"))
-        now = cut(narrow.select("e.a", "e.b").where("a <> b").distinct())
+        now = rounds.keep(narrow.select("e.a", "e.b").where("a <> b").distinct())
         state, before = _state(now), state
         if state == before:
             break
     stars = now.select(F.col("a").alias("node"), F.col("b").alias("root"))
-    return stars.unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
+    found = cut(stars.unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()))
+    rounds.end()
+    return found
