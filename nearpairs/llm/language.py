@@ -23,7 +23,8 @@ Every text is scored whole.
 Cases: a null text or one without letters is ``und`` with score 0; empty and very long
 texts are scored as any; languages that tie go by name; null languages are not learned
 from; without any labelled document every text is ``und``; repeated rows are predicted
-each; further columns of the input are dropped.
+each; further columns of the input are dropped, but for those to carry, which may have any
+names but those of the two results.
 """
 
 from __future__ import annotations
@@ -36,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import small_batches
+from nearpairs.llm.common import small_batches, unused
 
 UNKNOWN = "und"
 
@@ -222,6 +223,9 @@ def sample_languages(docs: DataFrame, learn: Column, per_language: int, train_by
 def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int = 400, train_bytes: int = 2_000_000, key: str = "doc_id", text: str = "text", lang: str = "lang", carry: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """One row per document: key, the columns to carry (the text among them or not), lang_pred and score."""
     spark, carry = docs.sparkSession, carry or []
+    if clash := {c.lower() for c in (key, *carry)} & {c.lower() for c in out}:
+        raise ValueError(f"carried columns have the names of results: {sorted(clash)}")
+    whole, has_letters = unused([*docs.columns, *out], "_text", "_letters")
     small_batches(spark)
     model = train(sample_languages(docs, learn, per_language, train_bytes, lang=lang, text=text), order)
     shared = spark.sparkContext.broadcast(model)
@@ -229,7 +233,7 @@ def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int =
     def predict(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
-            letters, body = batch.column("_letters"), batch.column("_text")
+            letters, body = batch.column(has_letters), batch.column(whole)
             size = np.diff(np.frombuffer(body.buffers()[1], np.int32)[body.offset : body.offset + len(body) + 1]).cumsum() if len(body) else np.zeros(0)
             names: list[str] = []
             scores: list[float] = []
@@ -245,15 +249,15 @@ def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int =
                     names.append(m.languages[best[k]] if known else UNKNOWN)
                     scores.append(float(share[k, best[k]]) if known else 0.0)
                 at = stop
-            kept = [i for i, n in enumerate(batch.schema.names) if n != "_letters" and (n != "_text" or with_text)]
+            kept = [i for i, n in enumerate(batch.schema.names) if n != has_letters and (n != whole or with_text)]
             columns = [*[batch.column(i) for i in kept], pa.array(names, pa.string()), pa.array(scores, pa.float64())]
             yield pa.RecordBatch.from_arrays(columns, names=[*[batch.schema.names[i] for i in kept], *out])
 
     with_text = text in carry
-    given = docs.select(key, *[c for c in carry if c not in (key, text)], F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False)).alias("_letters"), F.col(text).alias("_text"))
-    kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in given.schema if f.name != "_letters" and (f.name != "_text" or with_text)]
+    given = docs.select(key, *[F.col(f"`{c}`") for c in carry if c not in (key, text)], F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False)).alias(has_letters), F.col(text).alias(whole))
+    kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in given.schema if f.name != has_letters and (f.name != whole or with_text)]
     found = given.mapInArrow(predict, ", ".join([*kinds, f"`{out[0]}` string", f"`{out[1]}` double"]))
-    return found.withColumnRenamed("_text", text) if with_text else found
+    return found.withColumnRenamed(whole, text) if with_text else found
 
 
 def held_out(key: str = "doc_id") -> Column:
