@@ -12,14 +12,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearpairs.llm import decontaminate, exact_dedup, language, near_dup, packing
-from nearpairs.llm.common import shared_dir
+from nearpairs.llm.common import remove_folder, shared_dir, unused
 from nearpairs.llm.queries import table, tokenizer_path
 
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in a language that the model knows; those without letters go."""
-    found = language.identify(docs, learn=F.lit(True), carry=docs.columns, out=("_lang_pred", "_score"))
-    return found.where(F.col("_lang_pred") != language.UNKNOWN).select(*docs.columns)
+    lang, score = unused(docs.columns, "lang_pred", "score")
+    found = language.identify(docs, learn=F.lit(True), carry=docs.columns, out=(lang, score))
+    return found.where(F.col(lang) != language.UNKNOWN).select(*docs.columns)
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -50,17 +51,20 @@ STAGES = [
     ("packing", pack_sequences),
 ]
 
-#: Several stages learn or search in ways that SQL cannot express; tests hold the result
-#: against a plain version of every stage.
+#: Several stages learn or search in ways that SQL cannot express; a test holds the rows of
+#: ``run`` against a plain version of every stage.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the table documents, each one's result written in the shared folder."""
+    """All stages over the table documents, each one's result written in the shared folder and deleted
+    when the next one has read it; the last one's stays, as the rows returned are read from it."""
     docs = table(spark, sf_dir, "documents")
     folder = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
     for k, (name, stage) in enumerate(STAGES):
         path = f"{folder}/{k}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if k:
+            remove_folder(spark, f"{folder}/{k - 1}-{STAGES[k - 1][0]}")
     return docs
