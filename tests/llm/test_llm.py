@@ -3,6 +3,7 @@
 import hashlib
 import io
 import random
+import re
 import zlib
 
 import numpy as np
@@ -11,7 +12,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from nearpairs.llm import decontaminate, encoding, exact_dedup, language, near_dup, packing, pii, repeats, sharding, token_store, url_filter
+from nearpairs.llm import components, decontaminate, encoding, exact_dedup, language, near_dup, packing, pii, repeats, sharding, token_store, url_filter
 
 BYTES, WORDS = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("word_bpe_49k.json")
 SCHEMA = "doc_id long, text string, lang string, source string, score double"
@@ -367,7 +368,8 @@ def test_base_spans_equal_the_patterns():
 
 def test_personal_data(spark, none):
     text = "call +1 (523) 555-1055 or a.b@c.example, later (523) 555-1055 again"
-    others = [f"call +1 ({200 + i}) 555-{1000 + i} or mail{i}@c.example" for i in range(60)]
+    # In other texts numbers are repeated as a whole: that like tokens have one label is learned from these.
+    others = [f"call +1 ({200 + i}) 555-{1000 + i} or mail{i}@c.example" + f", once more +1 ({200 + i}) 555-{1000 + i}" * (i % 2) for i in range(60)]
     rows = [(0, text, "en", "a", 0.0)] + [(i, t, "en", "a", 0.0) for i, t in enumerate(others, 1)] + [(90, None, "en", "a", 0.0), (91, "nothing 12 here 12", "en", "a", 0.0)]
     found = {r.doc_id: r for r in pii.find_personal_data(spark.createDataFrame(rows, SCHEMA), least=0.5).collect()}
     base = "email:26:39,phone:5:22"
@@ -377,6 +379,66 @@ def test_personal_data(spark, none):
     assert found[90].spans == found[91].spans == "" and pii.find_personal_data(none).count() == 0
 
 
+@pytest.mark.parametrize("chain, skip, near", [([(0, 1), (1, 2), (3, 4)], [(1, 3)], 1e-3), ([(0, 1), (1, 2), (2, 3)], [(0, 3)], 0.05)])
+def test_marginals_equal_enumeration(chain, skip, near):
+    g = np.random.default_rng(8)
+    k, n = len(pii.LABELS), 1 + max(max(e) for e in chain + skip)
+    f = pii.Field(g.normal(size=k), g.normal(size=(sum(pii.RANGES), k)) / 3, g.normal(size=(k, k)), np.zeros((k, k)))
+    half = g.normal(size=(k, k))
+    f.skip += (half + half.T) / 2
+    shapes = [tuple(int(g.integers(0, m)) for m in pii.RANGES) for _ in range(n)]
+    own = [f.bias + sum(f.node[o + x] for o, x in zip(np.cumsum([0, *pii.RANGES[:-1]]), shape)) for shape in shapes]
+    total = np.zeros((n, k))
+    for labels in np.ndindex(*[k] * n):
+        weight = np.exp(sum(own[i][x] for i, x in enumerate(labels)) + sum(f.chain[labels[a], labels[b]] for a, b in chain) + sum(f.skip[labels[a], labels[b]] for a, b in skip))
+        total[range(n), labels] += weight
+    graph = pii.Graph([0] * n, [(i, i + 1) for i in range(n)], shapes, [0] * n, chain, skip)
+    assert np.abs(pii.marginals(graph, f, 200) - total / total.sum(1, keepdims=True)).max() < near
+
+
+def test_skip_weights_come_from_the_texts():
+    texts = [f"at {i}.1.2.3 and {i}.1.2.3 or x{i}@c.example x{i}@c.example, 12 12" for i in range(30)]
+    base = [pii.base_spans(t) for t in texts]
+    counts = pii.observed(pii.graph(texts, base))
+    f = pii.fit(np.array(list(counts)), np.array(list(counts.values()), float))
+    assert f.skip[1, 1] > 0.5 and f.skip[2, 2] > 0.5 and f.skip[1, 2] < 0 and np.allclose(f.skip, f.skip.T)
+    assert np.abs(f.skip[4]).max() < 0.5  # no phone number in these texts
+
+
+def test_chunks_of_one_hash_are_told_apart(monkeypatch):
+    class Poor(encoding.RunHasher):
+        def __call__(self, start, stop):
+            return super().__call__(start, stop) % np.uint64(50) << np.uint64(50)
+
+    monkeypatch.setattr(encoding, "RunHasher", Poor)
+    g = random.Random(12)
+    texts = [" ".join(g.choices(["one", "two", "three", "words", "more", "of", "them", "a1"], k=12)) for _ in range(60)] + [" ".join(f"w{i}" for i in range(80))]
+    for path in (BYTES, WORDS):
+        own, library = encoding.Encoder(path), Tokenizer.from_file(path)
+        assert [b"".join(own.encode([t])) for t in texts] == [np.array(library.encode(t, add_special_tokens=False).ids, "<u4").tobytes() for t in texts]
+
+
+def test_columns_of_clashing_names_stay(spark):
+    names = ["doc_id", "text", "lang", "_id", "_sha", "_t1", "_t2", "_text", "_letters", "_lang_pred", "_score", "label", "node"]
+    rows = [(i, t, "en", *range(10)) for i, t in enumerate(["one two three four five six", "one two three four five six", "seven eight nine", None])]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, " + ", ".join(f"`{n}` long" for n in names[3:]))
+    import corpus_pipeline
+
+    left = exact_dedup.drop_copies(df)
+    assert left.columns == names and left.count() == 3
+    left = near_dup.drop_near_copies(df)
+    assert left.columns == names and left.count() == 3
+    left = corpus_pipeline.keep_known_languages(spark, df, "")
+    assert left.columns == names and left.count() == 3
+    items = spark.createDataFrame([(1, "seven eight")], "item_id long, text string")
+    left = decontaminate.drop_leaks(df, items)
+    assert left.columns == names and left.count() == 3 and left.agg(F.sum("node")).first()[0] == 27
+    for f in (sharding.assign_shards, exact_dedup.find_copies, near_dup.link_documents, pii.find_personal_data, lambda d: packing.pack(d, BYTES), lambda d: repeats.remove_repeats(d, 64), lambda d: language.identify(d, F.lit(True), carry=["_text", "_letters"]), lambda d: token_store.store_and_read(d, WORDS, 2)):
+        assert f(df).count() == 4
+    pages = spark.createDataFrame([(1, "http://net/de/x", 1, 2, 3, 4)], "page_id long, url string, host long, line long, _row long, score long")
+    assert url_filter.filter_urls(pages, [("allow", "net/de/")]).first()["host"] == "net"
+
+
 def test_packing(odd, none):
     rows = packing.pack(odd, BYTES, window=64).collect()
     t = Tokenizer.from_file(BYTES)
@@ -432,17 +494,157 @@ def test_repeats(spark, odd, none, length):
     assert repeats.remove_repeats(none, length).count() == 0
 
 
-def test_pipeline_stages(spark):
+def plain_pipeline(rows, items):
+    """Documents that the first four stages keep, by plain loops."""
+    kept = [r for r in rows if any(c.isalpha() for c in r["text"] or "")]
+    last = {}
+    for r in kept:
+        if r["text"] not in last or r["doc_id"] > last[r["text"]]["doc_id"]:
+            last[r["text"]] = r
+    kept = sorted(last.values(), key=lambda r: r["doc_id"])
+    sets = []
+    for r in kept:
+        w = re.findall("[^\\t\\n\\x0b\\f\\r ]+", r["text"])
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
+    root = list(range(len(kept)))  # the first of a class has the least doc_id
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(kept)):
+        for j in range(i):
+            if sets[i] and 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+                a, b = sorted((find(i), find(j)))
+                root[b] = a
+    kept = [r for i, r in enumerate(kept) if root[i] == i]
+    fold = lambda t: "".join(" " if c.isspace() else c.lower() for c in t)
+    return [r for r in kept if not any(edits(fold(i), fold(r["text"])) <= len(i) // 10 for i in items if i and may_hold(fold(i), fold(r["text"])))]
+
+
+def may_hold(item, text):
+    """Cut into as many parts as edits are allowed and one more, an item has a part that occurs as it is."""
+    n = len(item) // 10 + 1
+    return any(item[len(item) * k // n : len(item) * (k + 1) // n] in text for k in range(n))
+
+
+def test_pipeline_equals_plain_stages(spark):
     import corpus_pipeline
 
     sf = "/root/testdata/sf0.001"
-    docs = spark.read.parquet(f"{sf}/documents.parquet")
-    kept = docs
-    for name, stage in corpus_pipeline.STAGES[:-1]:
-        kept = spark.createDataFrame(stage(spark, kept, sf).collect(), docs.schema)
-        assert kept.columns == docs.columns, name
-    texts = [r.text for r in docs.collect() if any(c.isalpha() for c in r.text)]
-    assert 0 < kept.count() <= len(set(texts))
-    assert len({r.text for r in kept.collect()}) == kept.count()
+    rows = [r.asDict() for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     items = [r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
-    assert not any(i in r.text for r in kept.collect() for i in items)
+    want = {r["doc_id"]: r["text"] for r in plain_pipeline(rows, items)}
+    assert 0 < len(want) < len(rows)
+    pieces = {}
+    room = {}
+    for r in corpus_pipeline.run(spark, sf).collect():
+        pieces.setdefault(r.doc_id, []).append((r.start, r.length, r.ids_crc32))
+        room.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    assert set(pieces) == set(want)
+    library = Tokenizer.from_file(BYTES)
+    for d, own in pieces.items():
+        ids = np.array([*library.encode(want[d], add_special_tokens=False).ids, 1], "<u4")
+        assert sum(n for _, n, _ in own) == len(ids)
+        assert all(zlib.crc32(ids[a : a + n].tobytes()) == c for a, n, c in own)
+    for own in room.values():
+        assert sum(n for _, n in own) <= 2048 and sorted(a for a, _ in own) == [sum(n for _, n in sorted(own)[:i]) for i in range(len(own))]
+
+
+def test_pipeline_stages_keep_columns(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").limit(40)
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        assert stage(spark, docs, "/root/testdata/sf0.001").columns == docs.columns, name
+
+
+def test_forest_shortens_to_the_recall():
+    found = np.zeros(near_dup.STEPS)
+    found[-1] = 1e6  # nearly all links are of copies that whole sequences find
+    assert near_dup.next_depth(found, 0.8, 16, 8, 0.999) == 8
+    found[0] = 1e5
+    assert near_dup.next_depth(found, 0.8, 16, 8, 0.9999) < 6
+    assert near_dup.next_depth(np.zeros(near_dup.STEPS), 0.8, 16, 8, 0.9999) == 3  # nothing found: one link may be there
+
+
+def test_prefix_edges_cross_partitions(spark):
+    g = random.Random(9)
+    tokens = [bytes(g.choices(b"ab", k=8)) for _ in range(300)]
+    nodes = spark.createDataFrame([(i, bytearray(t)) for i, t in enumerate(tokens)], "node long, signature binary")
+    before = spark.conf.get("spark.sql.adaptive.coalescePartitions.enabled")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # many partitions, runs over several
+    try:
+        tries = near_dup.sorted_tries(nodes, 2, 2)
+        for depth in (1, 2):
+            edges = near_dup.prefix_edges(tries, depth, 2).collect()
+            root = list(range(300))
+            for r in edges:
+                a, b = r.a, r.b
+                while root[a] != a:
+                    a = root[a]
+                while root[b] != b:
+                    b = root[b]
+                root[max(a, b)] = min(a, b)
+            want = list(range(300))
+            for tree in (0, 1):
+                groups = {}
+                for i, t in enumerate(tokens):
+                    groups.setdefault(t[4 * tree : 4 * tree + 2 * depth], []).append(i)
+                for own in groups.values():
+                    for i in own:
+                        a, b = i, own[0]
+                        while want[a] != a:
+                            a = want[a]
+                        while want[b] != b:
+                            b = want[b]
+                        want[max(a, b)] = min(a, b)
+
+            def top(r, i):
+                while r[i] != i:
+                    i = r[i]
+                return i
+
+            assert [top(root, i) for i in range(300)] == [top(want, i) for i in range(300)]
+    finally:
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", before)
+
+
+@pytest.mark.parametrize("shape", ["chain", "star", "mixed"])
+def test_components(spark, shape, monkeypatch):
+    monkeypatch.setattr(components, "LEAST_HOT", 5)
+    g = random.Random(10)
+    pairs = {"chain": [(i, i + 1) for i in range(150)], "star": [(500, i) for i in range(100)], "mixed": [(g.randrange(200), g.randrange(200)) for _ in range(120)]}[shape]
+    root = {}
+
+    def top(x):
+        while root.setdefault(x, x) != x:
+            x = root[x]
+        return x
+
+    for a, b in pairs:
+        a, b = sorted((top(a), top(b)))
+        root[b] = a
+    lonely = {a for a, b in pairs if a == b} - {x for a, b in pairs if a != b for x in (a, b)}
+    got = {r.node: r.root for r in components.connected(spark.createDataFrame(pairs, "a long, b long")).collect()}
+    assert got == {x: top(x) for x in root if x not in lonely}
+
+
+def test_very_long_texts(spark):
+    g = random.Random(11)
+    words = [f"word{i}" for i in range(3_000)]
+    long = " ".join(g.choices(words, k=60_000))
+    rows = [(0, long + " mail a.b@c.example end", "en", "a", 0.0), (1, long, "en", "a", 0.0), (2, "short text", "en", "a", 0.0), (2, "short text", "en", "a", 0.0)]
+    df = spark.createDataFrame(rows, SCHEMA)
+    item = " ".join(long.split()[40_000:40_030])
+    assert sorted(r.doc_id for r in decontaminate.find_leaks(df, spark.createDataFrame([(1, item)], "item_id long, text string")).collect()) == [0, 1]
+    spans = {r.doc_id: r.spans for r in pii.find_personal_data(df).collect()}
+    assert spans[0] == f"email:{len(long) + 6}:{len(long) + 19}" and spans[1] == spans[2] == ""
+    pieces = packing.pack(df, BYTES).collect()
+    size = len(Tokenizer.from_file(BYTES).encode(long, add_special_tokens=False).ids) + 1
+    assert sum(r.length for r in pieces if r.doc_id == 1) == size and len({(r.sequence_id, r.offset) for r in pieces}) == len(pieces)
+    url = "http://example.org/" + "x/" * 30_000
+    pages = spark.createDataFrame([(1, url), (1, url), (2, "http://org/es/a"), (3, "http://net/de/b")], "page_id long, url string")
+    got = url_filter.filter_urls(pages, [("block", "org/es/"), ("allow", "net/de/")]).collect()
+    assert len(got) == 4 and len({r.verdict for r in got if r.page_id == 1}) == 1
