@@ -1,4 +1,4 @@
-"""Repeated passages: merging shard Burrows-Wheeler transforms by interleave refinement.
+"""Repeated passages: merging sparse shard Burrows-Wheeler transforms by interleave refinement.
 
 Removed is every byte covered by a string of ``length`` bytes that also starts anywhere
 else in the corpus. A transform over all bytes would need one row per byte; a sparse one
@@ -9,21 +9,27 @@ consecutive windows that share an anchor make one suffix: the text from the anch
 the end of its last window, in blocks of 64 bytes, with the text before the anchor,
 from its first window on, as the symbol of the transform.
 
-1. Shards (scan tasks) list their suffixes; equal ones of a task become one row with a
-   count, so a passage that fills a third of the corpus is a row per task.
-2. Suffixes with the same anchor run meet in one lane. There the shards' lists, each in
-   its own order, are interleaved by refinement: one iteration per block of 64 bytes
-   splits every group of suffixes that still agree and are more than one. Where a group
-   splits is the common prefix of the neighbours on both sides. No suffix is sorted
-   again from its start.
+1. A shard is the texts that a scan task holds at a time. Its transform is the sorted list of
+   its suffixes, each with its symbol. Equal suffixes with equal symbols become one row with
+   a count, before and after they move, so a passage that fills a third of the corpus is a
+   row per task and then one row.
+2. The shards' lists meet in lanes, ranges of the order of all suffixes, so many suffixes of
+   one anchor run are many lanes. In a lane the lists lie one after the other, each in its
+   order, and are interleaved by refinement: one iteration per block of 64 bytes splits every
+   group of suffixes that still agree and are more than one, and keeps the lists' order within
+   a group. Where a group splits is the common prefix of the neighbours on both sides. No
+   suffix is sorted again from its start. The first and last suffix of a lane have a neighbour
+   in another one; they count as repeated until their windows are looked at.
 3. Suffixes equal to another one including the symbol before them are repeated for all
    their windows. A suffix whose common prefix with a neighbour is too short for a
    window is done as well. What remains lies at the borders of repeated intervals: these
-   suffixes send the hashes of their windows to the same lanes, which count them.
+   suffixes send the hashes of their windows to their anchor run, where they are counted. An
+   anchor run with more than a ``CROWD``-th part of them counts its windows as single rows.
 4. The verdicts go back to all places of a suffix, and documents with verdicts are cut.
 
 Hashes that decide have 128 bits together (anchor run and suffix, or anchor run and
-window). Texts move only for documents that take part, chosen by a semi-join of fixed
+window); strings that a polynomial modulo 2^64 cannot tell apart by their build are longer
+than a suffix, which has less than 1,024 bytes for lengths up to 500. Texts move only for documents that take part, chosen by a semi-join of fixed
 size. Memory of a task is bounded by the longest text.
 
 Cases: a null text counts as empty; texts shorter than ``length`` are kept whole; rows
@@ -38,6 +44,7 @@ from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -48,6 +55,8 @@ GRAM = 32
 BLOCK = 64
 #: Rows of the table by which rows that cannot match are left out before a shuffle.
 BUCKETS = 1 << 20
+#: An anchor run is crowded if it has more than one in CROWD of all suffixes to be looked at, and LEAST_CROWD at least.
+CROWD, LEAST_CROWD = 1_000, 500
 
 
 def _packed(data: np.ndarray) -> np.ndarray:
@@ -114,12 +123,25 @@ class Suffixes:
         return full, columns
 
 
+def packed_columns(columns: np.ndarray) -> np.ndarray:
+    """Blocks two to a number, whose order is that of the first block, then the second."""
+    if columns.shape[1] % 2:
+        columns = np.c_[columns, np.zeros(len(columns), np.uint32)]
+    wide = columns.astype(np.uint64)
+    return ((wide[:, ::2] << np.uint64(32)) | wide[:, 1::2]).view(np.int64)
+
+
+def unpacked_columns(pairs: np.ndarray, blocks: int) -> np.ndarray:
+    """The blocks of packed numbers, in an order that agrees with theirs."""
+    return np.stack([pairs >> 32, pairs & 0xFFFFFFFF], 2).reshape(len(pairs), -1)[:, :blocks]
+
+
 def interleave(core: np.ndarray, columns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Merge lists of suffixes: (order, common), common[i] being how many blocks the suffixes
     at i - 1 and i of that order have in common, or -1 where their anchor runs differ.
 
-    core is ascending. Suffixes start in the order in which the shards' lists lie; each
-    iteration keeps that order within what agrees so far.
+    core is ascending. Within an anchor run the shards' lists lie one after the other; each
+    iteration keeps that order within what agrees so far, so it merges runs that are sorted.
     """
     n, blocks = columns.shape
     order = np.arange(n)
@@ -132,7 +154,7 @@ def interleave(core: np.ndarray, columns: np.ndarray) -> tuple[np.ndarray, np.nd
             break
         at = np.flatnonzero(many)
         value = columns[order[at], k]
-        moved = np.lexsort((value, group[at]))
+        moved = np.lexsort((value, group[at]))  # stable, and quick on runs that are sorted
         order[at] = order[at][moved]
         value, own = value[moved], group[at]
         split = np.r_[False, (value[1:] != value[:-1]) & (own[1:] == own[:-1])]
@@ -147,27 +169,33 @@ def judge(core: np.ndarray, columns: np.ndarray, before: np.ndarray, seen: np.nd
     best = np.empty(len(core), np.int64)
     best[order] = np.maximum(common, after)
     reach = before + GRAM + BLOCK * (best + 1)
-    return seen > 1, (best >= 0) & (reach >= length)
+    check = (best >= 0) & (reach >= length)
+    if len(order):
+        check[order[[0, -1]]] = True  # a neighbour may be in another lane
+    return seen > 1, check
 
 
 def _groups(batches: Iterable[pa.RecordBatch], least: int = 100_000) -> Iterator[pa.Table]:
     """Tables in which every value of the first column, by which the batches are sorted, is complete."""
-    held: list[pa.RecordBatch] = []
-    rows = 0
+    done: list[pa.RecordBatch] = []
+    open_ones: list[pa.RecordBatch] = []  # of the last value so far
+    value, rows = None, 0
     for batch in batches:
-        held.append(batch)
-        rows += batch.num_rows
-        if rows < least:
+        if not batch.num_rows:
             continue
-        table = pa.Table.from_batches(held).combine_chunks()
-        values = table.column(0).to_numpy()
-        whole = int(np.searchsorted(values, values[-1]))
-        if whole:
-            yield table.slice(0, whole).combine_chunks()
-        held = table.slice(whole).to_batches()
-        rows = table.num_rows - whole
-    if held:
-        yield pa.Table.from_batches(held).combine_chunks()
+        values = batch.column(0).to_numpy()
+        if value is not None and values[-1] == value:
+            open_ones.append(batch)
+            continue
+        begin, value = int(np.searchsorted(values, values[-1])), values[-1]
+        done += [*open_ones, batch.slice(0, begin)]
+        rows = sum(b.num_rows for b in done)
+        open_ones = [batch.slice(begin)]
+        if rows >= least:
+            yield pa.Table.from_batches(done).combine_chunks()
+            done = []
+    if done or open_ones:
+        yield pa.Table.from_batches([*done, *open_ones]).combine_chunks()
 
 
 def _chunks(batches: Iterable[pa.RecordBatch], text: int, step: int = 2_000_000) -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
@@ -189,17 +217,21 @@ def _signed(x: np.ndarray) -> pa.Array:
 
 
 def _list_suffixes(length: int) -> Callable:
+    """The transforms of the shards of a task: suffixes in order, with shard and place in its list."""
+
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, texts in _chunks(batches, 2):
+        part = TaskContext.get().partitionId()
+        for number, (rows, texts) in enumerate(_chunks(batches, 2)):
             s = Suffixes(texts, length)
             full, columns = s.hashes()
-            if columns.shape[1] % 2:
-                columns = np.c_[columns, np.zeros(len(columns), np.uint32)]
-            pairs = columns.copy().view(np.uint64)
-            doc = pa.array(s.text)
+            pairs, core = packed_columns(columns), s.core.view(np.int64)
+            order = np.lexsort((*pairs.T[::-1], core))
+            doc = pa.array(s.text[order])
+            shard = pa.array(np.full(len(order), (part << 32) + number, np.int64))
+            at, before = s.first - s.begin[s.text], s.anchor - s.first
             yield pa.RecordBatch.from_arrays(
-                [_signed(s.core), _signed(full), rows.column(0).take(doc), rows.column(1).take(doc), pa.array(s.first - s.begin[s.text]), pa.array(s.count), pa.array(s.anchor - s.first), *[_signed(np.ascontiguousarray(pairs[:, k])) for k in range(pairs.shape[1])]],
-                names=["core", "full", "kid", "h", "at", "n", "before", *[f"s{k}" for k in range(pairs.shape[1])]],
+                [pa.array(core[order]), _signed(full[order]), rows.column(0).take(doc), rows.column(1).take(doc), pa.array(at[order]), pa.array(s.count[order]), pa.array(before[order]), shard, pa.array(np.arange(len(order))), *[pa.array(np.ascontiguousarray(pairs[order, k])) for k in range(pairs.shape[1])]],
+                names=["core", "full", "kid", "h", "at", "n", "before", "shard", "place_in_list", *[f"s{k}" for k in range(pairs.shape[1])]],
             )
 
     return run
@@ -223,12 +255,12 @@ def _merge_lane(length: int, words: int) -> Callable:
         for table in _groups(batches):
             core = table.column("core").to_numpy()
             alone = np.r_[True, core[1:] != core[:-1]] & np.r_[core[1:] != core[:-1], True]
+            alone &= (core != core[0]) & (core != core[-1])
             seen = table.column("seen").to_numpy()
             keep = np.flatnonzero(~alone | (seen > 1))
             table = table.take(pa.array(keep))
             pairs = np.stack([table.column(f"s{k}").to_numpy() for k in range(words)], 1)
-            columns = np.ascontiguousarray(pairs).view(np.uint32)[:, :blocks]
-            whole, check = judge(core[keep], columns, table.column("before").to_numpy(), seen[keep], length)
+            whole, check = judge(core[keep], unpacked_columns(pairs, blocks), table.column("before").to_numpy(), seen[keep], length)
             found = np.flatnonzero(whole | check)
             part = table.select(["core", "full", "kid", "h", "at", "n"]).take(pa.array(found)).combine_chunks()
             part = part.append_column("whole", pa.array(whole[found])).append_column("check", pa.array(check[found]))
@@ -252,7 +284,10 @@ def _hash_windows(length: int) -> Callable:
             raw = of(start, start + length).tobytes()
             stop = np.cumsum(n) * 8
             hashes = [raw[s - 8 * k : s] for s, k in zip(stop.tolist(), n.tolist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([flat.field("core"), flat.field("full"), pa.array(hashes, pa.binary())], names=["core", "full", "windows"])
+            crowded = flat.field("crowded").to_pylist()
+            few = pa.array([None if c else x for x, c in zip(hashes, crowded, strict=True)], pa.binary())
+            many = pa.array([np.frombuffer(x, np.int64) if c else None for x, c in zip(hashes, crowded, strict=True)], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([flat.field("core"), flat.field("full"), few, many], names=["core", "full", "windows", "values"])
 
     return run
 
@@ -276,6 +311,26 @@ def _count_windows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch
         yield from part.to_batches()
 
 
+def _mark_windows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Bytes as of ``_count_windows`` from the numbers of a suffix's repeated windows."""
+    for batch in batches:
+        bits = []
+        for places in batch.column("places"):
+            at = places.values.to_numpy()
+            own = np.zeros(at.max() + 1, np.uint8)
+            own[at] = 1
+            bits.append(own.tobytes())
+        yield pa.RecordBatch.from_arrays([batch.column("core"), batch.column("full"), pa.array(bits, pa.binary())], names=["core", "full", "bits"])
+
+
+def _crowded_windows(windows: DataFrame) -> DataFrame:
+    """Rows (core, full, bits) of the suffixes of crowded anchor runs: a row per window, dealt by anchor run and window."""
+    single = windows.where("values is not null").select("core", "full", F.posexplode("values").alias("place", "value"))
+    often = cut(single.groupBy("core", "value").agg(F.count("*").alias("times")).where("times > 1").select("core", "value"))
+    again = single.join(often, ["core", "value"], "left_semi")
+    return again.groupBy("core", "full").agg(F.collect_list("place").alias("places")).mapInArrow(_mark_windows, "core long, full long, bits binary")
+
+
 def _list_spans(length: int) -> Callable:
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -336,16 +391,29 @@ def remove_repeats(docs: DataFrame, length: int = 400, key: str = "doc_id", text
     scanned = keyed.where(F.octet_length("text") >= length).select("kid", "h", "text")
     words = -(-(-(-(length - GRAM) // BLOCK)) // 2)
     symbols = [f"s{k}" for k in range(words)]
-    listed = scanned.mapInArrow(_list_suffixes(length), "core long, full long, kid long, h long, at long, n long, before long, " + ", ".join(f"{s} long" for s in symbols))
-    place = F.struct("kid", "h", "at")
-    runs = listed.groupBy("core", "full").agg(F.count("*").alias("seen"), F.min(place).alias("place"), *[F.first(c).alias(c) for c in ("n", "before", *symbols)])
-    lanes = runs.select("core", "full", "seen", "place.*", "n", "before", *symbols).repartition("core").sortWithinPartitions("core")
-    judged = cut(lanes.mapInArrow(_merge_lane(length, words), "core long, full long, kid long, h long, at long, n long, whole boolean, check boolean"))
-
-    unsure = judged.where("check").groupBy("kid", "h").agg(F.collect_list(F.struct("core", "full", "at", "n")).alias("suffixes"))
-    bodies = _may_match(scanned, judged.where("check"), "h").join(unsure, ["kid", "h"]).dropDuplicates(["kid", "h"])
-    windows = bodies.select("suffixes", "text").mapInArrow(_hash_windows(length), "core long, full long, windows binary")
-    partly = cut(windows.repartition("core").sortWithinPartitions("core").mapInArrow(_count_windows, "core long, full long, bits binary"))
+    kinds = "core long, full long, kid long, h long, at long, n long, before long, shard long, place_in_list long, "
+    listed = scanned.mapInArrow(_list_suffixes(length), kinds + ", ".join(f"{s} long" for s in symbols))
+    place, entry = F.struct("kid", "h", "at"), F.struct("shard", "place_in_list")
+    runs = listed.groupBy("core", "full").agg(F.count("*").alias("seen"), F.min(place).alias("place"), F.min(entry).alias("entry"), *[F.first(c).alias(c) for c in ("n", "before", *symbols)])
+    lanes = runs.select("core", "full", "seen", "place.*", "n", "before", "entry.*", *symbols).repartitionByRange("core", *symbols, "full").sortWithinPartitions("core", "shard", "place_in_list")
+    lists = lanes.select("core", "full", "seen", "kid", "h", "at", "n", "before", *symbols)
+    judged = cut(lists.mapInArrow(_merge_lane(length, words), "core long, full long, kid long, h long, at long, n long, whole boolean, check boolean"))
+
+    checks = judged.where("check")
+    per_core = checks.groupBy("core").agg(F.count("*").alias("in_core"))
+    bound = max(LEAST_CROWD, checks.count() // CROWD)
+    crowds = per_core.where(F.col("in_core") > bound).select("core", F.lit(True).alias("crowded"))  # CROWD rows at most
+    marked = checks.join(F.broadcast(crowds), "core", "left").withColumn("crowded", F.coalesce("crowded", F.lit(False)))
+    unsure = marked.groupBy("kid", "h").agg(F.collect_list(F.struct("core", "full", "at", "n", "crowded")).alias("suffixes"))
+    bodies = _may_match(scanned, checks, "h").join(unsure, ["kid", "h"]).dropDuplicates(["kid", "h"])
+    windows = bodies.select("suffixes", "text").mapInArrow(_hash_windows(length), "core long, full long, windows binary, values array<long>")
+    if crowds.isEmpty():
+        counted = windows.select("core", "full", "windows")
+    else:
+        windows = cut(windows)
+        counted = windows.where("values is null").select("core", "full", "windows")
+    partly = counted.repartition("core").sortWithinPartitions("core").mapInArrow(_count_windows, "core long, full long, bits binary")
+    partly = cut(partly if crowds.isEmpty() else partly.unionByName(_crowded_windows(windows)))
     whole = judged.where("whole").select("core", "full", F.lit(None).cast("binary").alias("bits"))
     verdicts = whole.unionByName(partly.join(whole.select("core", "full"), ["core", "full"], "left_anti"))
 
