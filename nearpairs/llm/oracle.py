@@ -76,7 +76,7 @@ SELECT doc_id, class_id, (coalesce(links.n, 0) + t.n - 1)::BIGINT AS n_links
 FROM documents JOIN t ON coalesce(text, '') = body JOIN class ON class.node = t.rep LEFT JOIN links ON links.node = t.rep"""
 
 
-def url_filter(rules: Sequence[tuple[str, str]], order: int, alphabet: int, max_grams: int, scale: int) -> str:
+def url_filter(rules: Sequence[tuple[str, str]], order: int, alphabet: int, scale: int) -> str:
     """Rules by length; for other URLs the two character models, counted level by level."""
     upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
     ranked = sorted(rules, key=lambda r: (-len(r[1]), r[0] != "block", r[1]))
@@ -100,10 +100,10 @@ def url_filter(rules: Sequence[tuple[str, str]], order: int, alphabet: int, max_
             f"p{k} AS (SELECT gram, a, r, CASE WHEN na > 0 THEN (a + ta * la) / (na + ta) ELSE la END AS pa, CASE WHEN nr > 0 THEN (r + tr * lr) / (nr + tr) ELSE lr END AS pr "
             f"FROM (SELECT g{k}.gram, g{k}.a::DOUBLE AS a, g{k}.r::DOUBLE AS r, {below}) JOIN c{k} ON context = substr(gram, 1, {k}))"
         )
-        levels.append(f"d{k} AS (SELECT gram, round((ln(pr) - ln(pa)) * {scale})::BIGINT AS d FROM p{k} ORDER BY a + r DESC, gram LIMIT {max_grams})")
+        levels.append(f"d{k} AS (SELECT gram, round((ln(pr) - ln(pa)) * {scale})::BIGINT AS d FROM p{k})")
         levels.append(
             f"b{k} AS (SELECT context, round(((CASE WHEN nr > 0 THEN ln(tr / (nr + tr)) ELSE 0 END) - (CASE WHEN na > 0 THEN ln(ta / (na + ta)) ELSE 0 END)) * {scale})::BIGINT AS d "
-            f"FROM c{k} ORDER BY na + nr DESC, context LIMIT {max_grams})"
+            f"FROM c{k})"
         )
     value, joins = "coalesce(d0.d, 0)", [f"LEFT JOIN d0 ON d0.gram = substr(win.gram, {order + 1})"]
     for k in range(1, order + 1):

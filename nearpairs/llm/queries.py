@@ -103,5 +103,5 @@ def oracle_sql() -> dict[str, str]:
         "op1_jump_sharding": oracle.sharding(shards=8),
         "op2_exact_dedup": oracle.EXACT_DEDUP,
         "op4_ngram_jaccard": oracle.near_copies(4, 5, width=5),
-        "op6_url_filter": oracle.url_filter(URL_RULES, order=3, alphabet=256, max_grams=65_536, scale=url_filter.SCALE),
+        "op6_url_filter": oracle.url_filter(URL_RULES, order=3, alphabet=256, scale=url_filter.SCALE),
     }
