@@ -494,6 +494,43 @@ def test_repeats(spark, odd, none, length):
     assert repeats.remove_repeats(none, length).count() == 0
 
 
+@pytest.mark.parametrize("least", [1, 500])
+def test_repeats_of_crowded_anchor_runs(spark, monkeypatch, least):
+    monkeypatch.setattr(repeats, "LEAST_CROWD", least)
+    g = random.Random(14)
+    passage = "".join(g.choices("abcdefgh ", k=300))
+    own = lambda n: "".join(g.choices("abcdefgh ", k=n))
+    rows = [(i, own(g.randint(0, 200)) + passage[g.randint(0, 60) : g.randint(180, 300)] + own(g.randint(0, 90)), "en", "a", 0.0) for i in range(120)]
+    df = spark.createDataFrame(rows, SCHEMA).repartition(6)
+    got = sorted((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in repeats.remove_repeats(df, 100).collect())
+    assert got == plain_repeats(rows, 100)
+
+
+def test_groups_are_whole_and_held_once():
+    import pyarrow as pa
+
+    values = np.repeat(np.arange(9), [3, 1, 40, 2, 2, 2, 30, 1, 1])
+    batches = [pa.RecordBatch.from_arrays([pa.array(values[i : i + 4])], names=["core"]) for i in range(0, len(values), 4)]
+    tables = [t.column(0).to_pylist() for t in repeats._groups(batches, 5)]
+    assert sum(tables, []) == values.tolist() and len(tables) > 2
+    assert all(not set(a) & set(b) for a, b in zip(tables, tables[1:]))
+
+
+def test_interleave_merges_sorted_lists():
+    g = np.random.default_rng(15)
+    pairs = repeats.packed_columns(g.integers(0, 3, (400, 5), dtype=np.uint32) * np.uint32(1_500_000_000))
+    core, shard = np.sort(g.integers(0, 6, 400)), g.integers(0, 4, 400)
+    lists = np.lexsort((*pairs.T[::-1], shard, core))
+    pairs = pairs[lists]
+    columns = repeats.unpacked_columns(pairs, 5)
+    order, common = repeats.interleave(core, columns)
+    rows = [(core[i], *columns[i]) for i in order]
+    assert rows == sorted(rows) and rows == sorted(zip(core, *columns.T)) and [(c, *p) for c, p in zip(core, pairs.tolist())] and sorted(zip(core, *pairs.T)) == [(core[i], *pairs[i]) for i in order]
+    for i in range(1, 400):
+        same = next((k for k in range(5) if rows[i][k + 1] != rows[i - 1][k + 1]), 5) if rows[i][0] == rows[i - 1][0] else -1
+        assert common[i] == same
+
+
 def plain_pipeline(rows, items):
     """Documents that the first four stages keep, by plain loops."""
     kept = [r for r in rows if any(c.isalpha() for c in r["text"] or "")]
