@@ -24,7 +24,8 @@ from its first window on, as the symbol of the transform.
    their windows. A suffix whose common prefix with a neighbour is too short for a
    window is done as well. What remains lies at the borders of repeated intervals: these
    suffixes send the hashes of their windows to their anchor run, where they are counted. An
-   anchor run with more than a ``CROWD``-th part of them counts its windows as single rows.
+   anchor run with more than a ``CROWD``-th part of them is cut by hash of window into parts of
+   about ``LEAST_CROWD`` suffixes' windows.
 4. The verdicts go back to all places of a suffix, and documents with verdicts are cut.
 
 Hashes that decide have 128 bits together (anchor run and suffix, or anchor run and
@@ -217,7 +218,7 @@ def _signed(x: np.ndarray) -> pa.Array:
 
 
 def _list_suffixes(length: int) -> Callable:
-    """The transforms of the shards of a task: suffixes in order, with shard and place in its list."""
+    """The transforms of the shards of a task: suffixes in order, numbered by shard and place in its list."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
@@ -227,11 +228,11 @@ def _list_suffixes(length: int) -> Callable:
             pairs, core = packed_columns(columns), s.core.view(np.int64)
             order = np.lexsort((*pairs.T[::-1], core))
             doc = pa.array(s.text[order])
-            shard = pa.array(np.full(len(order), (part << 32) + number, np.int64))
+            entry = (((part << 20) + number) << 21) + np.arange(len(order))  # a task has fewer than 2^20 shards of fewer than 2^21 suffixes
             at, before = s.first - s.begin[s.text], s.anchor - s.first
             yield pa.RecordBatch.from_arrays(
-                [pa.array(core[order]), _signed(full[order]), rows.column(0).take(doc), rows.column(1).take(doc), pa.array(at[order]), pa.array(s.count[order]), pa.array(before[order]), shard, pa.array(np.arange(len(order))), *[pa.array(np.ascontiguousarray(pairs[order, k])) for k in range(pairs.shape[1])]],
-                names=["core", "full", "kid", "h", "at", "n", "before", "shard", "place_in_list", *[f"s{k}" for k in range(pairs.shape[1])]],
+                [pa.array(core[order]), _signed(full[order]), rows.column(0).take(doc), rows.column(1).take(doc), pa.array(at[order]), pa.array(s.count[order]), pa.array(before[order]), pa.array(entry), *[pa.array(np.ascontiguousarray(pairs[order, k])) for k in range(pairs.shape[1])]],
+                names=["core", "full", "kid", "h", "at", "n", "before", "entry", *[f"s{k}" for k in range(pairs.shape[1])]],
             )
 
     return run
@@ -281,13 +282,23 @@ def _hash_windows(length: int) -> Callable:
             at = flat.field("at").to_numpy() + np.repeat(begin, number)
             n = flat.field("n").to_numpy()
             start = np.repeat(at - np.cumsum(n) + n, n) + np.arange(n.sum())
-            raw = of(start, start + length).tobytes()
-            stop = np.cumsum(n) * 8
-            hashes = [raw[s - 8 * k : s] for s, k in zip(stop.tolist(), n.tolist(), strict=True)]
-            crowded = flat.field("crowded").to_pylist()
-            few = pa.array([None if c else x for x, c in zip(hashes, crowded, strict=True)], pa.binary())
-            many = pa.array([np.frombuffer(x, np.int64) if c else None for x, c in zip(hashes, crowded, strict=True)], pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([flat.field("core"), flat.field("full"), few, many], names=["core", "full", "windows", "values"])
+            value = of(start, start + length)
+            stop = np.cumsum(n).tolist()
+            core, full, parts = (flat.field(c).to_numpy() for c in ("core", "full", "parts"))
+            out: list[tuple] = []  # key, core, full, windows, their numbers where these are some only
+            for i, (end, k) in enumerate(zip(stop, n.tolist(), strict=True)):
+                own = value[end - k : end]
+                if parts[i] == 1:
+                    out.append((core[i], core[i], full[i], own.tobytes(), None))
+                    continue
+                lane = (own % np.uint64(parts[i])).astype(np.int64)
+                order = np.argsort(lane, kind="stable")
+                for some in np.split(order, np.flatnonzero(np.diff(lane[order])) + 1):
+                    key = mixed(np.array([core[i]], np.int64).view(np.uint64) + np.uint64(lane[some[0]] + 1)).view(np.int64)[0]
+                    out.append((key, core[i], full[i], own[some].tobytes(), some.astype(np.int32).tobytes()))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()]
+            columns = zip(*out, strict=True) if out else [[]] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["key", "core", "full", "windows", "numbers"])
 
     return run
 
@@ -295,42 +306,28 @@ def _hash_windows(length: int) -> Callable:
 def _count_windows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A byte per window of each suffix: 1 where the same window belongs to another suffix."""
     for table in _groups(batches, 2_000):
-        core = table.column("core").to_numpy()
+        key, core = table.column("key").to_numpy(), table.column("core").to_numpy()
         raw = table.column("windows").to_pylist()
         n = np.array([len(r) // 8 for r in raw], np.int64)
         value = np.frombuffer(b"".join(raw), np.uint64)
-        group = np.repeat(np.cumsum(np.r_[True, core[1:] != core[:-1]]), n)
+        group = np.repeat(np.cumsum(np.r_[True, (core[1:] != core[:-1]) | (key[1:] != key[:-1])]), n)
         order = np.lexsort((value, group))
         same = (value[order][1:] == value[order][:-1]) & (group[order][1:] == group[order][:-1])
         again = np.zeros(len(value), np.uint8)
         again[order] = np.r_[False, same] | np.r_[same, False]
-        stop = np.cumsum(n).tolist()
-        bits = [again[s - k : s].tobytes() for s, k in zip(stop, n.tolist(), strict=True)]
+        bits = []
+        for end, k, numbers in zip(np.cumsum(n).tolist(), n.tolist(), table.column("numbers").to_pylist(), strict=True):
+            own = again[end - k : end]
+            if numbers is not None:
+                at = np.frombuffer(numbers, np.int32)
+                own, found = np.zeros(int(at.max()) + 1, np.uint8), own
+                own[at] = found
+            bits.append(own.tobytes())
         some = np.array([b"\1" in b for b in bits], bool)
         part = table.select(["core", "full"]).append_column("bits", pa.array(bits, pa.binary())).filter(pa.array(some)).combine_chunks()
         yield from part.to_batches()
 
 
-def _mark_windows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Bytes as of ``_count_windows`` from the numbers of a suffix's repeated windows."""
-    for batch in batches:
-        bits = []
-        for places in batch.column("places"):
-            at = places.values.to_numpy()
-            own = np.zeros(at.max() + 1, np.uint8)
-            own[at] = 1
-            bits.append(own.tobytes())
-        yield pa.RecordBatch.from_arrays([batch.column("core"), batch.column("full"), pa.array(bits, pa.binary())], names=["core", "full", "bits"])
-
-
-def _crowded_windows(windows: DataFrame) -> DataFrame:
-    """Rows (core, full, bits) of the suffixes of crowded anchor runs: a row per window, dealt by anchor run and window."""
-    single = windows.where("values is not null").select("core", "full", F.posexplode("values").alias("place", "value"))
-    often = cut(single.groupBy("core", "value").agg(F.count("*").alias("times")).where("times > 1").select("core", "value"))
-    again = single.join(often, ["core", "value"], "left_semi")
-    return again.groupBy("core", "full").agg(F.collect_list("place").alias("places")).mapInArrow(_mark_windows, "core long, full long, bits binary")
-
-
 def _list_spans(length: int) -> Callable:
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -391,29 +388,23 @@ def remove_repeats(docs: DataFrame, length: int = 400, key: str = "doc_id", text
     scanned = keyed.where(F.octet_length("text") >= length).select("kid", "h", "text")
     words = -(-(-(-(length - GRAM) // BLOCK)) // 2)
     symbols = [f"s{k}" for k in range(words)]
-    kinds = "core long, full long, kid long, h long, at long, n long, before long, shard long, place_in_list long, "
+    kinds = "core long, full long, kid long, h long, at long, n long, before long, entry long, "
     listed = scanned.mapInArrow(_list_suffixes(length), kinds + ", ".join(f"{s} long" for s in symbols))
-    place, entry = F.struct("kid", "h", "at"), F.struct("shard", "place_in_list")
-    runs = listed.groupBy("core", "full").agg(F.count("*").alias("seen"), F.min(place).alias("place"), F.min(entry).alias("entry"), *[F.first(c).alias(c) for c in ("n", "before", *symbols)])
-    lanes = runs.select("core", "full", "seen", "place.*", "n", "before", "entry.*", *symbols).repartitionByRange("core", *symbols, "full").sortWithinPartitions("core", "shard", "place_in_list")
+    place = F.struct("kid", "h", "at")
+    runs = listed.groupBy("core", "full").agg(F.count("*").alias("seen"), F.min(place).alias("place"), F.min("entry").alias("entry"), *[F.first(c).alias(c) for c in ("n", "before", *symbols)])
+    lanes = runs.select("core", "full", "seen", "place.*", "n", "before", "entry", *symbols).repartitionByRange("core", *symbols, "full").sortWithinPartitions("core", "entry")
     lists = lanes.select("core", "full", "seen", "kid", "h", "at", "n", "before", *symbols)
     judged = cut(lists.mapInArrow(_merge_lane(length, words), "core long, full long, kid long, h long, at long, n long, whole boolean, check boolean"))
 
     checks = judged.where("check")
     per_core = checks.groupBy("core").agg(F.count("*").alias("in_core"))
     bound = max(LEAST_CROWD, checks.count() // CROWD)
-    crowds = per_core.where(F.col("in_core") > bound).select("core", F.lit(True).alias("crowded"))  # CROWD rows at most
-    marked = checks.join(F.broadcast(crowds), "core", "left").withColumn("crowded", F.coalesce("crowded", F.lit(False)))
-    unsure = marked.groupBy("kid", "h").agg(F.collect_list(F.struct("core", "full", "at", "n", "crowded")).alias("suffixes"))
+    crowds = per_core.where(F.col("in_core") > bound).select("core", F.ceil(F.col("in_core") / LEAST_CROWD).alias("parts"))  # CROWD rows at most
+    marked = checks.join(F.broadcast(crowds), "core", "left").withColumn("parts", F.coalesce("parts", F.lit(1)).cast("long"))
+    unsure = marked.groupBy("kid", "h").agg(F.collect_list(F.struct("core", "full", "at", "n", "parts")).alias("suffixes"))
     bodies = _may_match(scanned, checks, "h").join(unsure, ["kid", "h"]).dropDuplicates(["kid", "h"])
-    windows = bodies.select("suffixes", "text").mapInArrow(_hash_windows(length), "core long, full long, windows binary, values array<long>")
-    if crowds.isEmpty():
-        counted = windows.select("core", "full", "windows")
-    else:
-        windows = cut(windows)
-        counted = windows.where("values is null").select("core", "full", "windows")
-    partly = counted.repartition("core").sortWithinPartitions("core").mapInArrow(_count_windows, "core long, full long, bits binary")
-    partly = cut(partly if crowds.isEmpty() else partly.unionByName(_crowded_windows(windows)))
+    windows = bodies.select("suffixes", "text").mapInArrow(_hash_windows(length), "key long, core long, full long, windows binary, numbers binary")
+    partly = cut(windows.repartition("key").sortWithinPartitions("key", "core").mapInArrow(_count_windows, "core long, full long, bits binary"))
     whole = judged.where("whole").select("core", "full", F.lit(None).cast("binary").alias("bits"))
     verdicts = whole.unionByName(partly.join(whole.select("core", "full"), ["core", "full"], "left_anti"))
 
