@@ -133,7 +133,10 @@ class Waves:
 
     def widen(self, cutoff: float = math.inf, k: int | None = None, bound: float = math.inf) -> float:
         """Find all pairs of leaves within the cutoff and the bound (and some more, by ``mind2``);
-        returns the bound, lowered from counts where k is given."""
+        returns the bound, lowered from counts where k is given.
+
+        Nothing is lost by a bound that differs from wave to wave: it never lies below the k-th
+        distance, so what it cuts is not asked for later on."""
         o, at, again = self.options, (self.r.height - 1, self.s.height - 1), self.leaves is not None
         tighten = k is not None and o.bound_source == "all"
         fresh = None if again else cut(swept(root_pair(self.r, self.s), min(cutoff, bound), o))

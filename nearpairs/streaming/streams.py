@@ -37,15 +37,16 @@ class RunningTopK:
             radius = math.sqrt(kth_bound(self.best, self.k))
             pairs = band_join(batch, self.static, radius, extent=self.extent)
         else:
-            # Older rows may have pairs beyond the radius used for them, so they take part again.
-            batch = batch if self.seen is None else batch.unionByName(self.seen).dropDuplicates(["id"])
-            self.seen = cut(batch)
+            # Pairs of older rows are known up to the radius so far; only if it must grow do these
+            # rows take part again.
+            old = self.seen
+            self.seen = batch if old is None else cut(batch.unionByName(old).dropDuplicates(["id"]))
             radius = self.radius
-            while True:
-                pairs = cut(band_join(self.seen, self.static, radius, extent=self.extent))
-                if pairs.count() >= self.k or radius >= self.limit:
-                    break
+            pairs = cut(band_join(batch, self.static, radius, extent=self.extent))
+            while known + pairs.count() < self.k and radius < self.limit:
                 radius = min(2 * radius, self.limit)
+                known, pairs = 0, cut(band_join(self.seen, self.static, radius, extent=self.extent))
+            self.radius = radius
         every = pairs if self.best is None else pairs.unionByName(self.best).dropDuplicates(["r_id", "s_id"])
         self.best = cut(ordered_limit(every, self.k))
         self.bounds.append((number, radius))

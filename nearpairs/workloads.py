@@ -17,6 +17,7 @@ from nearpairs.operators.staged import staged_topk
 from nearpairs.operators.topk import sweep_topk
 from nearpairs.plans.bounds import box_products, correct_radius, fit_power_law, pair_stats, uniform_radius
 from nearpairs.plans.frontier import Options
+from nearpairs.session import cut
 from nearpairs.sources import views
 from nearpairs.sources.views import table
 
@@ -228,9 +229,9 @@ def filtered_after_join(spark: SparkSession, d: str) -> DataFrame:
     r, s = of("customer", "c_custkey", "c_nationkey", "r"), of("supplier", "s_suppkey", "s_nationkey", "s")
     cursor, kept, n = staged_cursor(*views.w4(spark, d), step=1000, growth=2.0), None, 0
     for page in cursor.pages():
-        part = page.join(r, "r_id").join(s, "s_id").where("r_region = s_region").select("r_id", "s_id", "d2")
+        part = cut(page.join(r, "r_id").join(s, "s_id").where("r_region = s_region").select("r_id", "s_id", "d2"))
         kept = part if kept is None else kept.unionByName(part)
-        n = kept.count()
+        n += part.count()
         if n >= 100:
             break
     return kept.orderBy("d2", "r_id", "s_id").limit(100)
@@ -478,7 +479,7 @@ def queries() -> dict[str, Query]:
         "methods_agree_w3": methods_agree,
         "lateral_nearest_w4": nearest_of_nation,
     }
-    found |= {f"onesided_topk_{w}": partial(_baseline, w, baselines.onesided_topk) for w in ("w1", "w3", "w4")}
+    found |= {f"onesided_topk_{w}": partial(_baseline, w, baselines.onesided_topk) for w in ("w1", "w2", "w3", "w4")}
     found |= {f"estimate_uniform_{w}": partial(estimate_uniform, w) for w in ("w1", "w2", "w3", "w4", "w5", "w6")}
     found |= {f"estimate_power_{w}": partial(estimate_power, w) for w in ("w2", "w3")}
     ablations = {"none": Options(axis="x", direction="fwd", tie="none"), "axis": Options(tie="none"), "tie": Options(axis="x", direction="fwd"), "both": Options()}
@@ -490,7 +491,7 @@ def queries() -> dict[str, Query]:
 def oracle_sql() -> dict[str, str]:
     plain = ("w1", "w2", "w3", "w4", "w5", "w6")
     found = {f"{m}_topk_{w}": top(w) for w in plain for m in ("sweep", "staged")}
-    found |= {f"onesided_topk_{w}": top(w) for w in ("w1", "w3", "w4")}
+    found |= {f"onesided_topk_{w}": top(w) for w in ("w1", "w2", "w3", "w4")}
     found |= {n: top("w2") for n in ("staged_topk_under_w2", "staged_topk_over_w2", "staged_topk_recompute_w2", "guess_restart_w2")}
     found |= {n: top("w3") for n in ("staged_topk_power_w3", "staged_topk_sample_w3", *[f"packing_{p}_w3" for p in ("zorder", "hilbert", "grid")])}
     found |= {n: top("w4") for n in ("cross_sort_w4", *[f"ablation_{a}_w4" for a in ("none", "axis", "tie", "both")])}
