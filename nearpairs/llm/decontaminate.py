@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import small_batches
+from nearpairs.llm.common import give_back, small_batches
 
 LEAKS = "doc_id long, item_id long, at long, until long, edits long"
 
@@ -329,6 +329,7 @@ def drop_leaks(docs: DataFrame, items: DataFrame, q: int = 8, share: float = 0.1
                         held.append(body[row].as_py() or "")
                         size += len(held[-1])
                 yield batch.filter(pa.array(good))
+            give_back()
 
         left = left.mapInArrow(clean, docs.schema)
     return left

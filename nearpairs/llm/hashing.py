@@ -10,12 +10,17 @@ _byte_value = np.random.default_rng(20_240_229).integers(1, 1 << 63, 256, dtype=
 _powers = {_BASE: np.ones(1, np.uint64), _INVERSE: np.ones(1, np.uint64)}
 
 
+#: So many powers are kept in a process; more are computed anew.
+KEPT_POWERS = 1 << 20
+
+
 def _power(base: int, n: int) -> np.ndarray:
     """base to the powers 0 to n - 1."""
     have = _powers[base]
     while len(have) < n:
         have = np.concatenate([have, have * np.uint64(pow(base, len(have), 1 << 64))])
-        _powers[base] = have
+        if len(have) <= KEPT_POWERS:
+            _powers[base] = have
     return have[:n]
 
 

@@ -37,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import small_batches, unused
+from nearpairs.llm.common import give_back, small_batches, unused
 
 UNKNOWN = "und"
 
@@ -252,6 +252,7 @@ def identify(docs: DataFrame, learn: Column, order: int = 4, per_language: int =
             kept = [i for i, n in enumerate(batch.schema.names) if n != has_letters and (n != whole or with_text)]
             columns = [*[batch.column(i) for i in kept], pa.array(names, pa.string()), pa.array(scores, pa.float64())]
             yield pa.RecordBatch.from_arrays(columns, names=[*[batch.schema.names[i] for i in kept], *out])
+        give_back()
 
     with_text = text in carry
     given = docs.select(key, *[F.col(f"`{c}`") for c in carry if c not in (key, text)], F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False)).alias(has_letters), F.col(text).alias(whole))

@@ -41,12 +41,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nearpairs.llm.common import cut, small_batches, unused
+from nearpairs.llm.common import cut, give_back, small_batches, unused
 from nearpairs.llm.components import connected
 from nearpairs.llm.hashing import mixed, shingles
 
 #: Texts of a block, and bytes of text that a task compares at a time.
-BLOCK_TEXTS, BLOCK_BYTES = 512, 4 << 20
+BLOCK_TEXTS, BLOCK_BYTES = 512, 1 << 20
 
 
 #: Similarities of links are counted in so many steps from the threshold to 1.
@@ -110,6 +110,7 @@ def signatures(docs: DataFrame, width: int, trees: int, depth: int) -> DataFrame
                 if row < batch.num_rows:
                     texts.append((body[row].as_py() or "").encode())
                     size += len(texts[-1])
+        give_back()
 
     return docs.select("doc_id", "t1", "t2", "text").mapInArrow(sign, "doc_id long, t1 long, t2 long, n_bytes long, signature binary")
 
@@ -231,6 +232,7 @@ def compare_clusters(members: DataFrame, keyed: DataFrame, width: int, threshold
         group = group.sort_values(["cluster", "node", "side"], kind="stable")
         node = group["node"].to_numpy(np.int64)
         links, hub, steps = count_links(group["cluster"].to_numpy(np.int64), node, group["n"].to_numpy(np.int64), group["side"].to_numpy(), [t.encode() for t in group["text"]], width, threshold)
+        give_back()
         return pd.DataFrame({"node": node, "links": links, "hub": hub, "steps": list(steps)})
 
     return cut(spread.join(bodies, "node").groupBy("cut_up", "task").applyInPandas(verify, "node long, links long, hub long, steps array<long>"))
