@@ -16,7 +16,6 @@ from pyspark.sql import functions as F
 from nearpairs.operators.baselines import onesided_topk, within_sort, within_sort_pages
 from nearpairs.operators.bestfirst import Plan, traced, trajectories
 from nearpairs.operators.cursor import staged_cursor
-from nearpairs.operators.segqueue import power_boundary
 from nearpairs.operators.staged import staged_topk_result
 from nearpairs.operators.topk import sweep_topk, sweep_topk_result
 from nearpairs.plans.bounds import fit_power_law, pair_stats, power_radius, uniform_radius
@@ -66,11 +65,11 @@ def queue_memory(name: str, spark: SparkSession, d: str) -> DataFrame:
     """Writes, splits and swap-ins by memory of the pending queue, smallest first: segments by even
     density, by the power law, and with object pairs kept out of the queue."""
     r, s, ks = _pairs(name, spark, d)
-    fit, runs = fit_power_law(r, s, pair_stats(r, s)), []
+    runs = []
     for kb in MEMORY_KB:
         capacity = kb * 1024 // ENTRY_BYTES
         runs += [(m, ks[-1], {"capacity": capacity, "variant": f"{kb} KB"}) for m in ("onesided_topk", "sweep_topk", "staged_topk")]
-        runs.append(("sweep_topk", ks[-1], {"capacity": capacity, "boundaries": power_boundary(capacity, fit), "variant": f"{kb} KB, power law"}))
+        runs.append(("sweep_topk", ks[-1], {"capacity": capacity, "boundaries": "power", "variant": f"{kb} KB, power law"}))
         runs.append(("sweep_topk", ks[-1], {"capacity": capacity, "objects_in_bound": True, "variant": f"{kb} KB, objects in bound"}))
     return traced(r, s, runs)
 
