@@ -20,6 +20,7 @@ from nearpairs.operators.staged import staged_topk_result
 from nearpairs.operators.topk import sweep_topk, sweep_topk_result
 from nearpairs.plans.bounds import fit_power_law, pair_stats, power_radius, uniform_radius
 from nearpairs.plans.frontier import Trace
+from nearpairs.plans.index import build_index
 from nearpairs.sources import views
 
 #: Bytes of a queue entry and of a page, by which memory sizes become counts.
@@ -181,9 +182,9 @@ def corrections(name: str, spark: SparkSession, d: str) -> DataFrame:
     """Stages of the staged join after a low estimate, by way of correction."""
     r, s, ks = _pairs(name, spark, d)
     low = lambda stats, k: uniform_radius(stats, k) / 8
-    rows = []
+    rows, indexes = [], (build_index(r), build_index(s))
     for mode in ("arith", "geom", "min", "max"):
-        out = staged_topk_result(r, s, ks[-1], est=low, correction=mode)
+        out = staged_topk_result(r, s, ks[-1], est=low, correction=mode, indexes=indexes)
         rows.append((mode, len(out.cutoffs), out.rows.count(), out.cutoffs[-1]))
     return spark.createDataFrame(rows, "mode string, stages long, results long, last_cutoff double")
 
@@ -203,7 +204,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found |= {f"cost_bound_falls_{w}": partial(bound_falls, w) for w in ("w3", "w6")}
     found |= {f"estimator_accuracy_{w}": partial(estimators, w) for w in ("w1", "w2", "w2z", "w3", "w4", "w5", "w6")}
     found |= {f"stepwise_{w}": partial(stepwise, w) for w in ("w2", "w3")}
-    found |= {f"corrections_{w}": partial(corrections, w) for w in ("w1", "w3")}
+    found["corrections_w3"] = partial(corrections, "w3")
     found |= {f"time_kjoin_{w}": partial(timings, w) for w in ("w2", "w3")}
     found["time_estimate_factors_w3"] = partial(timings, "w3", factors=tuple(FACTORS))
     return found
