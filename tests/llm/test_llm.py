@@ -685,3 +685,16 @@ def test_very_long_texts(spark):
     pages = spark.createDataFrame([(1, url), (1, url), (2, "http://org/es/a"), (3, "http://net/de/b")], "page_id long, url string")
     got = url_filter.filter_urls(pages, [("block", "org/es/"), ("allow", "net/de/")]).collect()
     assert len(got) == 4 and len({r.verdict for r in got if r.page_id == 1}) == 1
+
+
+@pytest.mark.parametrize("few", [0, components.FEW])
+def test_components_of_few_edges_need_one_round(spark, few, monkeypatch):
+    monkeypatch.setattr(components, "FEW", few)
+    rounds, keep = [], components._Rounds.keep
+    monkeypatch.setattr(components._Rounds, "keep", lambda self, edges: rounds.append(1) or keep(self, edges))
+    g = random.Random(11)
+    name = g.sample(range(10_000), 400)
+    pairs = [(name[i], name[i + 1]) for i in range(299)] + [(name[300], name[j]) for j in range(301, 400)] + [(name[7], name[7])]
+    got = {r.node: r.root for r in components.connected(spark.createDataFrame(pairs, "a long, b long")).collect()}
+    assert got == {x: min(part) for part in (name[:300], name[300:]) for x in part}
+    assert len(rounds) == 1 if few else len(rounds) > 1
