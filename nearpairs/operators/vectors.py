@@ -21,6 +21,9 @@ from nearpairs.session import cut
 
 #: Vectors of one side that a task compares, and of the sample that chooses the component.
 CHUNK_ROWS, SAMPLE_ROWS = 4096, 1_000
+
+#: Pairs whose exact distance is taken at a time; copies on both sides make many at the same distance.
+PAIR_ROWS = 1 << 16
 FOUND = "r_id long, s_id long, dist double"
 
 
@@ -44,15 +47,21 @@ def best_pairs(a: pd.DataFrame, b: pd.DataFrame, k: int, cosine: bool, bound: fl
         some = min(k, rough.size)
         limit = min(bound * bound, np.partition(rough, some - 1, axis=None)[some - 1])
         i, j = np.nonzero(rough <= limit * (1 + 1e-9) + 1e-5)  # with what rounds to the same
-        near, far = own[i], other[j]
-        dist = 1 - (near * far).sum(1) if cosine else np.sqrt(((near - far) ** 2).sum(1))
-        found = pd.DataFrame({"r_id": part["id"].to_numpy()[i], "s_id": ids[j], "dist": np.round(dist, 6)})
-        kept = pd.concat([kept, found]).sort_values(["dist", "r_id", "s_id"]).head(k)
+        for first in range(0, len(i), PAIR_ROWS):
+            x, y = i[first : first + PAIR_ROWS], j[first : first + PAIR_ROWS]
+            near, far = own[x], other[y]
+            dist = 1 - (near * far).sum(1) if cosine else np.sqrt(((near - far) ** 2).sum(1))
+            found = pd.DataFrame({"r_id": part["id"].to_numpy()[x], "s_id": ids[y], "dist": np.round(dist, 6)})
+            kept = pd.concat([kept, found]).sort_values(["dist", "r_id", "s_id"]).head(k)
     return kept
 
 
 def vector_topk(r: DataFrame, s: DataFrame, k: int, metric: str = "l2", chunk_rows: int = CHUNK_ROWS) -> DataFrame:
-    """rank, r_id, s_id, dist of views with id and v (array<double>); metric l2 or cosine."""
+    """rank, r_id, s_id, dist of views with id and v (array<double>); metric l2 or cosine.
+
+    Both views may be parts of one table: a cogroup of columns that stem from the same one loses
+    the right side's, so those get names of their own.
+    """
     if metric not in ("l2", "cosine"):
         raise ValueError(f"no such metric: {metric}")
     cosine = metric == "cosine"
@@ -67,8 +76,9 @@ def vector_topk(r: DataFrame, s: DataFrame, k: int, metric: str = "l2", chunk_ro
         keys = ["bin", "i", "j"]
 
         def work(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-            return best_pairs(a, b, k, cosine, bound)
+            return best_pairs(a, b.rename(columns={"_id": "id", "_v": "v"}), k, cosine, bound)
 
+        right = right.select(F.col("id").alias("_id"), F.col("v").alias("_v"), *[F.col(c) for c in keys])
         return left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInPandas(work, FOUND)
 
     def part(view: DataFrame, n: int) -> DataFrame:
@@ -80,7 +90,7 @@ def vector_topk(r: DataFrame, s: DataFrame, k: int, metric: str = "l2", chunk_ro
         every = first
     else:
         last = first.orderBy("dist").limit(k).agg(F.count("*").alias("n"), F.max("dist").alias("d")).first()
-        bound = math.inf if last["n"] < k else (math.sqrt(2 * last["d"]) if cosine else last["d"]) + 1e-6
+        bound = math.inf if last["n"] < k else (math.sqrt(2 * (last["d"] + 1e-6)) if cosine else last["d"]) + 1e-6  # distances are rounded
         place = F.floor(F.col("v")[component] / bound) if math.isfinite(bound) and bound > 0 else F.lit(0)
         r, s = (v.withColumn("bin", place.cast("long")) for v in (r, s))
         most = lambda v: v.groupBy("bin").count().agg(F.max("count")).first()[0]

@@ -185,6 +185,23 @@ def test_vectors(spark):
     assert vector_topk(view(a), view(b).limit(0), 15).count() == 0
 
 
+def test_vectors_of_one_table(spark):
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    g = np.random.default_rng(4)
+    m = g.normal(size=(80, 8))
+    m[40:44] = m[:4] * (1 + g.integers(0, 2, (4, 8)) * 3e-4)  # cosine distances that round to 0, between bins a millionth wide
+    table = spark.createDataFrame([(i, v.tolist(), int(i >= 40)) for i, v in enumerate(m)], "key long, embedding array<double>, side int")
+    both = table.select(F.col("key").alias("id"), F.col("embedding").alias("v"), "side")
+    u = m / np.linalg.norm(m, axis=1)[:, None]
+    want = sorted((round(float(1 - u[i] @ u[j]), 6), i, j) for i in range(40) for j in range(40, 80))
+    for rows in (10, 4096):
+        for k in (4, 15):
+            got = sorted((x.dist, x.r_id, x.s_id) for x in vector_topk(both.where("side = 0").drop("side"), both.where("side = 1").drop("side"), k, metric="cosine", chunk_rows=rows).collect())
+            assert [(i, j) for _, i, j in got] == [(i, j) for _, i, j in want[:k]]
+
+
 def test_bounds(spark):
     df = spark.createDataFrame([(i,) for i in range(1, 1001)], "d2 long")
     assert kth_bound(df, 10) == 10 and kth_bound(df, 2000) == float("inf")
