@@ -2,8 +2,11 @@
 
 import duckdb
 import numpy as np
+import pytest
+from helpers import frame, rows_of
 
 from nearpairs import workloads
+from nearpairs.operators import baselines
 
 
 def sql_rows(folder, query):
@@ -22,3 +25,21 @@ def test_corrected_radius_of_coinciding_points(spark, tmp_path):
     got = sorted(tuple(r) for r in workloads.queries()["correct_radius_w3"](spark, str(tmp_path)).collect())
     assert (10, "geom", 0.0) in got and (50, "min", 0.0) in got
     assert got == sql_rows(tmp_path, "correct_radius_w3")
+
+
+@pytest.mark.parametrize("side", [5, 900])
+def test_boxes_that_meet_need_no_index(spark, side, monkeypatch):
+    from nearpairs.operators import topk
+
+    g = np.random.default_rng(6)
+    boxes = lambda: [(int(i), *map(int, (x, y, x + side, y + side))) for i, (x, y) in zip(g.permutation(60), g.integers(0, 1_000, (60, 2)))]
+    a, b = boxes(), boxes()
+    calls, sweep = [], topk.sweep_topk
+    monkeypatch.setattr(topk, "sweep_topk", lambda *x, **y: calls.append(1) or sweep(*x, **y))
+    corner = lambda v: frame(spark, v).selectExpr("*", "array(struct(xlo as x, ylo as y), struct(xhi as x, yhi as y)) as geom")
+    gap = lambda p, q: max(0, p[1] - q[3], q[1] - p[3]) ** 2 + max(0, p[2] - q[4], q[2] - p[4]) ** 2
+    first = sorted((gap(p, q), p[0], q[0]) for p in a for q in b)[:20]
+    ends = {id(v): {p[0]: [(p[1], p[2]), (p[3], p[4])] for p in v} for v in (a, b)}
+    want = sorted((min((u[0] - w[0]) ** 2 + (u[1] - w[1]) ** 2 for u in ends[id(a)][i] for w in ends[id(b)][j]), i, j) for _, i, j in first)
+    assert rows_of(baselines.mbr_rank_then_refine(corner(a), corner(b), 20)) == want
+    assert bool(calls) == (side == 5)
