@@ -6,7 +6,7 @@ import pytest
 from helpers import frame, rows_of
 
 from nearpairs import workloads
-from nearpairs.operators import baselines
+from nearpairs.operators import band, baselines
 
 
 def sql_rows(folder, query):
@@ -43,3 +43,22 @@ def test_boxes_that_meet_need_no_index(spark, side, monkeypatch):
     want = sorted((min((u[0] - w[0]) ** 2 + (u[1] - w[1]) ** 2 for u in ends[id(a)][i] for w in ends[id(b)][j]), i, j) for _, i, j in first)
     assert rows_of(baselines.mbr_rank_then_refine(corner(a), corner(b), 20)) == want
     assert bool(calls) == (side == 5)
+
+
+def test_nearest_in_group_meets_by_cells(spark, monkeypatch):
+    from nearpairs import session
+
+    g = np.random.default_rng(7)
+
+    def rows(n):
+        return [(i, *map(int, (x, y, x + w, y + w)), None if i % 11 == 0 else int(i % 3)) for i, (x, y, w) in enumerate(g.integers(0, (5_000, 50, 20), (n, 3)))] + [(n, 0, 0, 0, 0, 7)]  # a group of one row
+
+    r, s = rows(50), [*rows(90), (91, 4_000, 0, 4_000, 0, 8)]
+    plans, cut = [], session.cut
+    monkeypatch.setattr(session, "cut", lambda df: plans.append(df._jdf.queryExecution().optimizedPlan().toString()) or cut(df))
+    view = lambda v: spark.createDataFrame(v, "id long, xlo long, ylo long, xhi long, yhi long, g int")
+    gap = lambda p, q: max(0, p[1] - q[3], q[1] - p[3]) ** 2 + max(0, p[2] - q[4], q[2] - p[4]) ** 2
+    want = [(p[0], d2, j) for p in r for d2, j in sorted((gap(p, q), q[0]) for q in s if p[5] is not None and p[5] == q[5])[:4]]
+    assert sorted((x.r_id, x.d2, x.s_id) for x in band.nearest_in_group(view(r), view(s), 4, "g").collect()) == sorted(want)
+    joins = [line for plan in plans for line in plan.splitlines() if "Join Inner" in line and "_need" not in line]
+    assert any("_cell" in line for line in joins)
